@@ -27,69 +27,72 @@ from pyspark.sql import DataFrame
 
 from patternspark.llm.common import columns_of
 
-MEMO_ENTRIES = 400_000
+MEMO_ENTRIES = 300_000
 MEMO_CHARS = 64
 _CLOSE_BLANKS = re.compile(r"\s(?:\s|\Z)|\A\s")
 _SAFE_CUT = re.compile(r"(?<=\S) (?=\S)")
 
 
-class PieceMemo:
-    """A dict of two generations: a full young one becomes the old one."""
-
-    def __init__(self, entries: int = MEMO_ENTRIES):
-        self.entries, self.young, self.old = entries, {}, {}
-
-    def turn(self) -> None:
-        if len(self.young) > self.entries:
-            self.old, self.young = self.young, {}
+class TextEncoder:
+    """Encodes whole texts with ``encode_many`` (list of strings -> list of little-endian uint32 bytes).
 
+    Pieces are keyed without their leading blank; ``BARE`` marks those that have none. The memo has two generations:
+    a full young one becomes the old one, so its size is bounded and frequent pieces stay.
+    """
 
-class TextEncoder:
-    """Encodes whole texts with ``encode_many`` (list of strings -> list of little-endian uint32 bytes)."""
+    BARE = "\0"
 
     def __init__(self, encode_many: Callable[[list[str]], list[bytes]], entries: int = MEMO_ENTRIES):
-        self.encode_many, self.memo = encode_many, PieceMemo(entries)
+        self.encode_many, self.entries = encode_many, entries
+        self.young: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
 
-    @staticmethod
-    def pieces(text: str) -> list[str]:
-        """The text cut where a pre-token surely ends; joined they are the text."""
+    @classmethod
+    def keys(cls, text: str) -> list[str]:
+        """The keys of the pieces of a text, cut where a pre-token surely ends."""
         if not text:
             return []
-        if _CLOSE_BLANKS.search(text):
+        if cls.BARE in text or _CLOSE_BLANKS.search(text):
             cut = _SAFE_CUT.split(text)
-            return cut[:1] + [" " + x for x in cut[1:]]
-        out: list[str] = []
-        for k, line in enumerate(text.split("\n")):
-            if k:
-                out.append("\n")
-            head, *rest = line.split(" ")
-            out.append(head)
-            out += [" " + x for x in rest]
-        return out
+            return [cls.BARE + cut[0], *cut[1:]]
+        return (cls.BARE + text).replace("\n", " \n " + cls.BARE).split(" ")
+
+    def _learn(self, new: set[str]) -> None:
+        young, old = self.young, self.old
+        whole: dict[str, list[str]] = {}
+        ask: dict[str, None] = {}
+        for key in new:
+            held = old.get(key)
+            if held is not None:
+                young[key] = held
+                continue
+            piece = key if key == "\n" else key[1:] if key[:1] == self.BARE else " " + key
+            # A letter run ends before a full stop or comma, so the two are encoded apart and more pieces are known.
+            parts = [piece[:-1], piece[-1]] if piece[-1:] in (".", ",") and piece[-2:-1].isalpha() else [piece]
+            whole[key] = parts
+            ask.update(dict.fromkeys(parts))
+        known = dict(zip(ask, self.encode_many(list(ask)), strict=True)) if ask else {}
+        for key, parts in whole.items():
+            young[key] = known[parts[0]] if len(parts) == 1 else known[parts[0]] + known[parts[1]]
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
-        cut = [self.pieces(t or "") for t in texts]
-        young, old = self.memo.young, self.memo.old
-        missing: dict[str, None] = {}
-        for pieces in cut:
-            for x in pieces:
-                if x not in young:
-                    held = old.get(x)
-                    if held is None:
-                        missing[x] = None
-                    else:
-                        young[x] = held
-        once: dict[str, bytes] = {}
-        if missing:
-            new = list(missing)
-            for x, ids in zip(new, self.encode_many(new), strict=True):
-                (young if len(x) <= MEMO_CHARS else once)[x] = ids
-        if once:
-            out = [b"".join([once[x] if len(x) > MEMO_CHARS else young[x] for x in pieces]) for pieces in cut]
-        else:
-            get = young.__getitem__
-            out = [b"".join(map(get, pieces)) for pieces in cut]
-        self.memo.turn()
+        flat: list[str] = []
+        ends = []
+        for t in texts:
+            flat += self.keys(t or "")
+            ends.append(len(flat))
+        new = set(flat)
+        new.difference_update(self.young)
+        self._learn(new)
+        get, out, at = self.young.__getitem__, [], 0
+        for stop in ends:
+            out.append(b"".join(map(get, flat[at:stop])))
+            at = stop
+        for key in new:
+            if len(key) > MEMO_CHARS:
+                del self.young[key]
+        if len(self.young) > self.entries:
+            self.old, self.young = self.young, {}
         return out
 
 

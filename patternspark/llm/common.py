@@ -107,3 +107,19 @@ def range_hashes(buf: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndar
 def columns_of(df: DataFrame, *names: str) -> DataFrame:
     """Only the named columns, whatever others there are."""
     return df.select(*(F.col(f"`{n}`") for n in names))
+
+
+def usable_vector(column: str):
+    """True for vectors that are neither null, empty nor zero and hold only finite components."""
+    v = F.col(column)
+    good = v.isNotNull() & (F.size(v) > 0) & F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists(v, lambda x: x != 0)
+    return F.coalesce(good, F.lit(False))
+
+
+def shielded(docs: DataFrame, work, own: tuple[str, ...] = ("doc_id", "text", "lang", "source")) -> DataFrame:
+    """Apply ``work`` (a filter that keeps columns) with every column but ``own`` under a neutral name, so none can clash."""
+    names, seen = [], set()
+    for k, c in enumerate(docs.columns):
+        names.append(c if c in own and c not in seen else f"extra__{k}")
+        seen.add(c)
+    return work(docs.toDF(*names)).toDF(*docs.columns)

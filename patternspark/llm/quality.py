@@ -30,7 +30,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from patternspark.llm.common import columns_of, mix64, range_hashes, word_spans, written
+from patternspark.llm.common import columns_of, mix64, range_hashes, shielded, word_spans, written
 
 BUCKETS = 1 << 14  # half for words, half for shapes
 FIT_ROWS = 20_000
@@ -213,4 +213,4 @@ def keep_good(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> D
     model = fit(docs, labels, fit_rows)
     keys = written(weighted(docs.select("doc_id", "text"), model).select("_key", "_likely"), "keys")
     cut = kth_largest(keys, keys.where("_likely").count())
-    return weighted(docs, model).where(F.col("_key") >= F.lit(cut)).drop("_weight", "_likely", "_key")
+    return shielded(docs, lambda d: weighted(d, model).where(F.col("_key") >= F.lit(cut)).drop("_weight", "_likely", "_key"))

@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from patternspark.llm.common import partitions, written
+from patternspark.llm.common import partitions, shielded, written
 from patternspark.llm.components import components
 
 SEED = 42
@@ -187,4 +187,4 @@ def keep_one(docs: DataFrame) -> DataFrame:
     Repeated rows of one document leave one row; rows with a null id stay, since no decision can name them.
     """
     gone = near_copies(docs).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone"))
-    return docs.join(gone, F.col("doc_id") == F.col("_gone"), "left_anti").dropDuplicates(["doc_id", "text"])
+    return shielded(docs, lambda d: d.join(gone, F.col("doc_id") == F.col("_gone"), "left_anti").dropDuplicates(["doc_id", "text"]))

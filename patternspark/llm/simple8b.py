@@ -18,6 +18,7 @@ among equals; an empty table writes no block and reads back empty.
 
 from __future__ import annotations
 
+import struct
 import zlib
 from collections.abc import Iterator
 
@@ -26,7 +27,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from patternspark.llm.bpe import TextEncoder, slices
+from patternspark.llm.bpe import TextEncoder, byte_alphabet, slices
 from patternspark.llm.common import columns_of, partitions, scratch
 
 # Ids in a word and bits of an id, by selector (0 is the escape).
@@ -37,36 +38,41 @@ BLOCK_WORDS = 1 << 16
 
 def encode(values: np.ndarray) -> np.ndarray:
     """Words for ``values`` (unsigned); each word takes as many ids as fit."""
+    return encode_runs(values, np.array([len(values)]))[0]
+
+
+def encode_runs(values: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Words for runs laid end to end, none shared by two runs, and the number of words of each run."""
     values = np.ascontiguousarray(values, np.uint64)
-    n = len(values)
+    n, lengths = len(values), np.asarray(lengths, np.int64)
+    ends = np.cumsum(lengths)
     if not n:
-        return np.empty(0, np.uint64)
-    if int(values.max()) >> 60:
-        parts, at = [], 0
-        for cut in np.flatnonzero(np.diff((values >> np.uint64(60) > 0).astype(np.int8))) + 1:
-            parts.append(values[at:cut])
-            at = cut
-        parts.append(values[at:])
-        return np.concatenate([np.concatenate([[np.uint64(len(p))], p]) if int(p[0]) >> 60 else encode(p) for p in parts]).astype(np.uint64)
-    bits = np.ones(n + 1, np.uint8)
+        return np.empty(0, np.uint64), np.zeros(len(lengths), np.int64)
+    big = values >> np.uint64(60) > 0
+    if big.any():
+        # Escaped stretches, run by run: rare, so one by one.
+        words, sizes = [], []
+        for stop, size in zip(ends.tolist(), lengths.tolist(), strict=True):
+            v, b = values[stop - size : stop], big[stop - size : stop]
+            cuts = [0, *(np.flatnonzero(np.diff(b.astype(np.int8))) + 1).tolist(), size]
+            own = [np.concatenate([[np.uint64(y - x)], v[x:y]]) if b[x] else encode(v[x:y]) for x, y in zip(cuts[:-1], cuts[1:], strict=True) if y > x]
+            words += own
+            sizes.append(sum(map(len, own)))
+        return np.concatenate(words).astype(np.uint64), np.array(sizes)
     # float64 is exact below 2**53; above it the rounded value can only need more bits.
-    bits[:n] = np.maximum(np.frexp(values.astype(np.float64))[1], 1)
+    bits = np.maximum(np.frexp(values.astype(np.float64))[1], 1).astype(np.uint8)
+    room = np.repeat(ends, lengths) - np.arange(n)
     choice = np.full(n, 14, np.uint8)
-    peak, have = bits[:n].copy(), 1
+    peak, have, least = bits, 1, int(bits.min())
     for s in range(13, 0, -1):
         want, width = int(COUNTS[s]), int(WIDTHS[s])
-        if want > n:
+        if want > n or width < least:
             break
         while have < want:
             step = min(have, want - have)
             peak = np.maximum(peak[: len(peak) - step], peak[step:])
             have += step
-        fits = np.flatnonzero(peak <= width)
-        if not len(fits):
-            if width < int(bits[:n].min()):
-                break
-            continue
-        choice[fits] = s
+        choice[np.flatnonzero((peak <= width) & (room[: len(peak)] >= want))] = s
     jump = (np.arange(n) + COUNTS[choice]).tolist()
     starts, at = [], 0
     while at < n:
@@ -77,10 +83,9 @@ def encode(values: np.ndarray) -> np.ndarray:
     words = kinds.astype(np.uint64) << np.uint64(60)
     for s in np.unique(kinds):
         at = np.flatnonzero(kinds == s)
-        take = values[first[at][:, None] + np.arange(COUNTS[s])]
         shifts = (np.arange(COUNTS[s]) * WIDTHS[s]).astype(np.uint64)
-        words[at] |= np.bitwise_or.reduce(take << shifts, axis=1)
-    return words
+        words[at] |= np.bitwise_or.reduce(values[first[at][:, None] + np.arange(COUNTS[s])] << shifts, axis=1)
+    return words, np.diff(np.searchsorted(first, ends), prepend=0)
 
 
 def decode(words: np.ndarray) -> np.ndarray:
@@ -119,7 +124,11 @@ _HELD: dict[str, TextEncoder] = {}
 
 
 def library_encoder(path: str) -> TextEncoder:
-    """The tokenizers library on a vocabulary file; strings of special tokens in a text are ordinary text."""
+    """The tokenizers library on a vocabulary file; strings of special tokens in a text are ordinary text.
+
+    A piece that is one run of Latin letters is one pre-token, so it goes straight to the library's model in byte-mapped
+    characters; every other piece takes the library's whole way.
+    """
     if path not in _HELD:
         import os
 
@@ -128,7 +137,22 @@ def library_encoder(path: str) -> TextEncoder:
 
         engine = Tokenizer.from_file(path)
         engine.encode_special_tokens = True
-        _HELD[path] = TextEncoder(lambda xs: [np.array(e.ids, "<u4").tobytes() for e in engine.encode_batch_fast(xs, add_special_tokens=False)])
+        model, mapped = engine.model, {b: ord(c) for b, c in enumerate(byte_alphabet())}
+
+        def encode_many(pieces: list[str]) -> list[bytes]:
+            out: list[bytes | None] = [None] * len(pieces)
+            rest = []
+            for k, x in enumerate(pieces):
+                body = x[1:] if x[:1] == " " else x
+                if body.isalpha() and max(body) < "\u0250":
+                    out[k] = struct.pack(f"<{len(t)}I", *[y.id for y in t]) if (t := model.tokenize(x.encode().decode("latin-1").translate(mapped))) else b""
+                else:
+                    rest.append(k)
+            for k, e in zip(rest, engine.encode_batch_fast([pieces[k] for k in rest], add_special_tokens=False), strict=True):
+                out[k] = struct.pack(f"<{len(e.ids)}I", *e.ids)
+            return out
+
+        _HELD[path] = TextEncoder(encode_many)
     return _HELD[path]
 
 
@@ -139,8 +163,11 @@ def token_words(docs: DataFrame, vocabulary: str, end_id: int = 0, id_col: str =
         engine, end = library_encoder(vocabulary), np.array([end_id], "<u4").tobytes()
         for batch in batches:
             for part in slices(batch, text_col):
-                ids = [np.frombuffer(x + end, "<u4") for x in engine.encode([t if isinstance(t, str) else None for t in part[text_col]])]
-                yield pd.DataFrame({"doc_id": part[id_col].astype("Int64"), "n_ids": [len(x) for x in ids], "words": [encode(x).tobytes() for x in ids]})
+                ids = [x + end for x in engine.encode([t if isinstance(t, str) else None for t in part[text_col]])]
+                n_ids = [len(x) // 4 for x in ids]
+                words, sizes = encode_runs(np.frombuffer(b"".join(ids), "<u4"), np.array(n_ids))
+                cut = np.split(words, np.cumsum(sizes)[:-1])
+                yield pd.DataFrame({"doc_id": part[id_col].astype("Int64"), "n_ids": n_ids, "words": [w.tobytes() for w in cut]})
 
     return columns_of(docs, id_col, text_col).mapInPandas(run, "doc_id long, n_ids long, words binary")
 

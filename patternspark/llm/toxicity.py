@@ -38,7 +38,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from patternspark.llm.common import written
+from patternspark.llm.common import shielded, written
 
 FIT_ROWS = 12_000
 MAX_STEMS = 4_000
@@ -261,4 +261,4 @@ def verdicts(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> Da
 
 def keep_clean(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> DataFrame:
     """The documents that score below the threshold, all columns."""
-    return scored(docs, fit(docs, labels, fit_rows)).where(F.col("_score") < THRESHOLD).drop("_score")
+    return shielded(docs, lambda d: scored(d, fit(d, labels, fit_rows)).where(F.col("_score") < THRESHOLD).drop("_score"))
