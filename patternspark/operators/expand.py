@@ -75,7 +75,7 @@ def _finish(level: DataFrame, schema: BindingSchema, step: Step) -> tuple[DataFr
     return level.select(*keep, *new_end, path), out
 
 
-def expand(df: DataFrame, schema: BindingSchema, hops: DataFrame, step: Step, rule: Morphism, strategy: str = "auto", max_rows_per_hop: int | None = None, path_used: bool = True, distinct: bool = False, hint: str | None = None) -> tuple[DataFrame, BindingSchema]:
+def expand(df: DataFrame, schema: BindingSchema, hops: DataFrame, step: Step, rule: Morphism, strategy: str = "auto", max_rows_per_hop: int | None = None, path_used: bool = True, distinct: bool = False, hint: str | None = None, stride: int = 1) -> tuple[DataFrame, BindingSchema]:
     """Every path of ``step.low`` to ``step.high`` hops; ``hops`` has _sid, _eid, _tid in the direction walked."""
     if strategy == "auto":
         strategy = "loop" if step.high >= LOOP_FROM else "unroll"
@@ -101,42 +101,61 @@ def expand(df: DataFrame, schema: BindingSchema, hops: DataFrame, step: Step, ru
         if not (iso_v and not end_is_start):
             out.append(here)
     edge_rule = _edge_rule(schema, step, rule)
-    for k in range(1, step.high + 1):
+    keep = [F.col(f"`{c}`") for c in schema.columns()]
+    side = hops.hint(hint) if hint else hops
+
+    def hop(level: DataFrame, k: int) -> DataFrame:
+        """One more edge: the vertex reached and what the path holds then, before any rule on that vertex."""
         conds = [F.col("_cur") == F.col("_sid"), *edge_rule]
         if iso_v:
             conds.append(~F.array_contains(F.col("_pv"), F.col("_tid")))
-        side = hops.hint(hint) if hint else hops
         moved = level.join(side, _all(conds[1:]) & conds[0], "inner")
-        via = F.concat("_via", F.array("_eid")) if k == 1 else F.concat("_via", F.array("_cur", "_eid"))
-        if strategy == "reach":
-            via = ids
-        keep = [F.col(f"`{c}`") for c in schema.columns()]
+        via = ids if strategy == "reach" else F.concat("_via", F.array("_eid")) if k == 1 else F.concat("_via", F.array("_cur", "_eid"))
+        edges = F.concat("_pe", F.array("_eid")) if rule.edges == ISO else F.col("_pe")
+        return moved.select(*keep, "_tid", via.alias("_nv"), edges.alias("_ne"), (F.concat("_pv", F.array("_tid")) if iso_v else F.col("_pv")).alias("_np"))
+
+    def shape(d: DataFrame) -> DataFrame:
+        return d.select(*keep, F.col("_tid").alias("_cur"), F.col("_nv").alias("_via"), F.col("_ne").alias("_pe"), F.col("_np").alias("_pv"))
+
+    def emitted(moved: DataFrame) -> DataFrame:
+        d = moved.where(_all(_free_vertex(schema, step, step.end if closing else None))) if iso_v else moved
+        return shape(d.where(F.col("_tid") == (start if end_is_start else end)) if closing else d)
+
+    def onward(moved: DataFrame) -> DataFrame:
         # The vertex reached is an inner one for every longer path.
-        moved = moved.withColumns({"_nv": via, "_ne": F.concat("_pe", F.array("_eid")) if rule.edges == ISO else F.col("_pe"), "_np": F.concat("_pv", F.array("_tid")) if iso_v else F.col("_pv")})
-        onward = moved.where(_all(_free_vertex(schema, step, None))) if iso_v else moved
-        emitted = moved
-        if iso_v:
-            emitted = emitted.where(_all(_free_vertex(schema, step, step.end if closing else None)))
-        if closing:
-            emitted = emitted.where(F.col("_tid") == (start if end_is_start else end))
-        shape = lambda d: d.select(*keep, F.col("_tid").alias("_cur"), F.col("_nv").alias("_via"), F.col("_ne").alias("_pe"), F.col("_np").alias("_pv"))
-        if strategy == "loop":
-            # One written table a hop serves the results and the next frontier.
-            held = written(moved.select(*keep, "_tid", "_nv", "_ne", "_np"), f"hop{k}")
-            n = held.count()
-            if max_rows_per_hop is not None and n > max_rows_per_hop:
-                raise TooManyRows(f"hop {k} of {step.var} has {n} rows, more than max_rows_per_hop={max_rows_per_hop}")
-            if not n:
+        return shape(moved.where(_all(_free_vertex(schema, step, None))) if iso_v else moved)
+
+    if strategy == "loop":
+        # The hop table is filtered and projected once; each write holds the levels of ``stride`` hops.
+        side = written(side, "hops")
+        k = 0
+        while k < step.high:
+            levels = []
+            for j in range(k + 1, min(step.high, k + stride) + 1):
+                levels.append(hop(level, j).withColumn("_k", F.lit(j)))
+                level = onward(levels[-1].drop("_k"))
+            union = levels[0]
+            for d in levels[1:]:
+                union = union.unionByName(d)
+            held = written(union, f"hops{k + 1}")
+            sizes = {r["_k"]: r["count"] for r in held.groupBy("_k").count().collect()}
+            for j, n in sorted(sizes.items()):
+                if max_rows_per_hop is not None and n > max_rows_per_hop:
+                    raise TooManyRows(f"hop {j} of {step.var} has {n} rows, more than max_rows_per_hop={max_rows_per_hop}")
+            k += len(levels)
+            if k >= step.low:
+                out.append(emitted(held.where(F.col("_k") >= step.low)))
+            if not sizes.get(k):
                 break
-            emitted = held.where(_all(_free_vertex(schema, step, step.end if closing else None))) if iso_v else held
-            if closing:
-                emitted = emitted.where(F.col("_tid") == (start if end_is_start else end))
-            onward = held.where(_all(_free_vertex(schema, step, None))) if iso_v else held
-        if k >= step.low:
-            out.append(shape(emitted))
-        level = shape(onward)
-        if strategy == "reach":
-            level = level.dropDuplicates([*schema.columns(), "_cur"])
+            level = onward(held.where(F.col("_k") == k))
+    else:
+        for k in range(1, step.high + 1):
+            moved = hop(level, k)
+            if k >= step.low:
+                out.append(emitted(moved))
+            level = onward(moved)
+            if strategy == "reach":
+                level = level.dropDuplicates([*schema.columns(), "_cur"])
     if not out:
         out.append(level.where("false"))
     union = out[0]

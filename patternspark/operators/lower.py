@@ -14,6 +14,10 @@ from patternspark.plans.nodes import BindFilter, BindJoin, EdgeScan, PathExpand,
 from patternspark.query import QueryGraph
 
 
+#: Below so many estimated rows an expansion's levels cost less to compute twice than to write one by one.
+SMALL = 5e6
+
+
 @dataclass
 class Options:
     planner: object = "greedy"
@@ -25,6 +29,7 @@ class Options:
     selectivity: str = "none"
     max_cross_rows: float = 1e9
     max_rows_per_hop: int | None = None
+    stride: int | None = None
     stats: bool = True
 
 
@@ -70,7 +75,7 @@ class Lowering:
             step = Step(e.var, start, end, e.labels, sources | targets if sources and targets else frozenset(), *e.hops, node.reverse)
             used = not e.var.startswith("_") or len(self.qg.edges) > 1
             distinct = self.qg.ret.distinct
-            return expand(df, schema, hop_table(store, e, node.reverse), step, self.rule, self.options.expand, self.options.max_rows_per_hop, used, distinct)
+            return expand(df, schema, hop_table(store, e, node.reverse), step, self.rule, self.options.expand, self.options.max_rows_per_hop, used, distinct, stride=self.options.stride or (3 if node.est.rows < SMALL else 1))
         if isinstance(node, BindFilter):
             df, schema = self.run(node.source)
             return bind_filter(df, schema, node.preds), schema
