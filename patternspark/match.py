@@ -206,6 +206,22 @@ class MatchResult:
         edges = store.edges(e_labels) if e_labels else store.edges(["-"])
         return GraphSet(heads, elements("vertex", store.vertices(v_labels)), elements("edge", edges))
 
+    def within_graphs(self) -> DataFrame:
+        """graph_id and bindings, for a store whose tables carry ``graph_ids``: a match must lie in one graph as a whole.
+
+        Ask for this before anything else of the result: the memberships are read with the elements.
+        """
+        if any(e.hops for e in self.qg.edges.values()):
+            raise ValueError("matching within graphs takes edges of fixed length")
+        names = [*self.qg.vertices, *self.qg.edges]
+        for v in names:
+            self.qg.needed.setdefault(v, set()).add("graph_ids")
+        common = None
+        for v in names:
+            own = F.col(f"`{self.schema.properties[v, 'graph_ids']}`")
+            common = own if common is None else F.array_intersect(common, own)
+        return self.df.withColumn("_graphs", common).where(F.size("_graphs") > 0).select(F.explode("_graphs").alias("graph_id"), *(f"`{v}`" for v in names))
+
     # Plans
 
     def explain(self, analyze: bool = False) -> str:
