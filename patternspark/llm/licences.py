@@ -24,7 +24,7 @@ from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -161,16 +161,17 @@ def scan(docs: DataFrame, templates: dict[str, str] | None = None, contained: fl
     """doc_id, licence, containment, first_word: every template contained in a document."""
     given = tuple((templates or TEMPLATES).items())
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = _scanner(given, contained)
         for batch in batches:
-            texts, ids = [t or b"" for t in batch["text"]], batch["doc_id"].astype("Int64").to_numpy(dtype=object, na_value=None)
+            ids, texts = batch.column(0).to_pylist(), [t or b"" for t in batch.column(1).to_pylist()]
             at, size = 0, 0
             for k, t in enumerate(texts):
                 size += len(t)
                 if size >= 4_000_000 or k + 1 == len(texts):
                     found = own.scan(texts[at : k + 1])
-                    yield pd.DataFrame({"doc_id": pd.array([ids[at + d] for d, *_ in found], "Int64"), "licence": [f[1] for f in found], "containment": pd.array([f[2] for f in found], float), "first_word": pd.array([f[3] for f in found], "int64")})
+                    cols = [[ids[at + f[0]] for f in found], *([f[c] for f in found] for c in (1, 2, 3))]
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.string(), pa.float64(), pa.int64()), strict=True)], names=["doc_id", "licence", "containment", "first_word"])
                     at, size = k + 1, 0
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text")).mapInPandas(run, "doc_id long, licence string, containment double, first_word long")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text")).mapInArrow(run, "doc_id long, licence string, containment double, first_word long")
