@@ -29,7 +29,7 @@ from patternspark.llm.common import columns_of
 
 MEMO_ENTRIES = 300_000
 MEMO_CHARS = 64
-_CLOSE_BLANKS = re.compile(r"\s(?:\s|\Z)|\A\s")
+_ODD_BLANKS = tuple(c for c in map(chr, range(0x3001)) if c.isspace() and c not in " \n")
 _SAFE_CUT = re.compile(r"(?<=\S) (?=\S)")
 
 
@@ -47,33 +47,46 @@ class TextEncoder:
         self.young: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
 
+    @classmethod
+    def _single_blanks(cls, t: str) -> bool:
+        """True if all white space is single blanks or line ends between other characters."""
+        return not (t[0] in " \n" or t[-1] in " \n" or "  " in t or "\n\n" in t or " \n" in t or "\n " in t or cls.BARE in t or any(c in t for c in _ODD_BLANKS))
+
     @classmethod
     def keys(cls, text: str) -> list[str]:
         """The keys of the pieces of a text, cut where a pre-token surely ends."""
         if not text:
             return []
-        if cls.BARE in text or _CLOSE_BLANKS.search(text):
+        if not cls._single_blanks(text):
             cut = _SAFE_CUT.split(text)
             return [cls.BARE + cut[0], *cut[1:]]
         return (cls.BARE + text).replace("\n", " \n " + cls.BARE).split(" ")
 
     def _learn(self, new: set[str]) -> None:
-        young, old = self.young, self.old
-        whole: dict[str, list[str]] = {}
-        ask: dict[str, None] = {}
+        young, old, bare = self.young, self.old, self.BARE
+        keys, pieces, closed = [], [], []
         for key in new:
             held = old.get(key)
             if held is not None:
                 young[key] = held
-                continue
-            piece = key if key == "\n" else key[1:] if key[:1] == self.BARE else " " + key
-            # A letter run ends before a full stop or comma, so the two are encoded apart and more pieces are known.
-            parts = [piece[:-1], piece[-1]] if piece[-1:] in (".", ",") and piece[-2:-1].isalpha() else [piece]
-            whole[key] = parts
-            ask.update(dict.fromkeys(parts))
-        known = dict(zip(ask, self.encode_many(list(ask)), strict=True)) if ask else {}
-        for key, parts in whole.items():
-            young[key] = known[parts[0]] if len(parts) == 1 else known[parts[0]] + known[parts[1]]
+            elif key[-1:] in (".", ",") and key[-2:-1].isalpha():
+                # A letter run ends before a full stop or comma: the two are encoded apart, and the run is often known.
+                closed.append(key)
+                run = key[:-1]
+                if run not in young and run not in new:
+                    keys.append(run)
+                    pieces.append(run[1:] if run[0] == bare else " " + run)
+            else:
+                keys.append(key)
+                pieces.append(key if key == "\n" else key[1:] if key[:1] == bare else " " + key)
+        if pieces:
+            young.update(zip(keys, self.encode_many(pieces), strict=True))
+        if closed:
+            for mark in (".", ","):
+                if bare + mark not in young:
+                    young[bare + mark] = self.encode_many([mark])[0]
+            for key in closed:
+                young[key] = young[key[:-1]] + young[bare + key[-1]]
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         flat: list[str] = []
@@ -81,16 +94,20 @@ class TextEncoder:
         for t in texts:
             flat += self.keys(t or "")
             ends.append(len(flat))
-        new = set(flat)
-        new.difference_update(self.young)
+        found = list(map(self.young.get, flat))
+        holes = [k for k, v in enumerate(found) if v is None]
+        new = {flat[k] for k in holes}
         self._learn(new)
-        get, out, at = self.young.__getitem__, [], 0
+        for k in holes:
+            found[k] = self.young[flat[k]]
+        out, at = [], 0
         for stop in ends:
-            out.append(b"".join(map(get, flat[at:stop])))
+            out.append(b"".join(found[at:stop]))
             at = stop
         for key in new:
             if len(key) > MEMO_CHARS:
-                del self.young[key]
+                self.young.pop(key, None)
+                self.young.pop(key[:-1], None)
         if len(self.young) > self.entries:
             self.old, self.young = self.young, {}
         return out
@@ -181,7 +198,7 @@ def held_codec(ranks_path: str, pattern: str) -> ByteBpe:
     return _HELD[ranks_path, pattern]
 
 
-def slices(frame: pd.DataFrame, column: str, chars: int = 4_000_000) -> Iterator[pd.DataFrame]:
+def slices(frame: pd.DataFrame, column: str, chars: int = 1_000_000) -> Iterator[pd.DataFrame]:
     """Cut a batch so that each part holds about ``chars`` characters: long texts do not add up in memory."""
     size = frame[column].str.len().fillna(0).to_numpy(dtype=np.int64).cumsum()
     at = 0
