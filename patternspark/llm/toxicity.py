@@ -217,7 +217,7 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> Grammar
         for b in batches:
             for t in b["text"]:
                 tally.update(prefixes(t) if only is None else prefixes(t) & only)
-        yield pd.DataFrame({"f": list(tally), "n": list(tally.values())})
+        yield pd.DataFrame({"f": pd.Series(list(tally), dtype=object), "n": pd.Series(list(tally.values()), dtype="int64")})
 
     least = max(3, n_pos // 250)
     pos = {r["f"]: r["n"] for r in once.where("toxic = 1").mapInPandas(count, "f string, n long").groupBy("f").agg(F.sum("n").alias("n")).where(F.col("n") >= least).orderBy(F.desc("n"), "f").limit(100_000).collect()}

@@ -140,7 +140,7 @@ def records(pages: DataFrame, kinds: tuple[str, ...] = ("response", "metadata",
                         if r.headers["WARC-Type"] in kinds:
                             rows.append((page, r.headers["WARC-Type"], r.to_bytes()))
                 ids, names, data = zip(*rows, strict=True) if rows else ((), (), ())
-                yield pd.DataFrame({"page_id": pd.array(ids, "Int64"), "kind": names, "record": data})
+                yield pd.DataFrame({"page_id": pd.array(ids, "Int64"), "kind": pd.Series(names, dtype=object), "record": pd.Series(data, dtype=object)})
 
     return pages.select("page_id", "url", "html").mapInPandas(run, "page_id long, kind string, record binary")
 
