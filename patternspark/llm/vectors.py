@@ -58,7 +58,7 @@ def calibrate(cosine: float, signs: int) -> tuple[float, int, int]:
     hit = 2 * _normal(WINDOW) - 1
     least = PROJECTIONS
     reach = lambda t: sum(math.comb(PROJECTIONS, k) * hit**k * (1 - hit) ** (PROJECTIONS - k) for k in range(t, PROJECTIONS + 1))
-    while reach(least) < 1 - 1e-8:
+    while reach(least) < 1 - MISS:
         least -= 1
     once = (1 - math.acos(cosine) / math.pi) ** signs * reach(least)
     return width, least, 1 if signs == 0 else math.ceil(math.log(MISS) / math.log(1 - once))
@@ -79,13 +79,16 @@ def colliding_pairs(left: np.ndarray, right: np.ndarray, seed: int, width: float
         place[order] = np.arange(len(b), dtype=np.int32)
         line = b[order, j]
         bounds.append((place, np.searchsorted(line, a[:, j] - width).astype(np.int32), np.searchsorted(line, a[:, j] + width, side="right").astype(np.int32)))
-    step = max(1, 2_000_000 // max(1, len(b)))
+    step = max(1, min(2_000_000 // max(1, len(b)), 64 if same else 4096))
     for at in range(0, len(a), step):
-        count = np.zeros((min(step, len(a) - at), len(b)), np.int8)
+        # Within one set a pair is met once: columns start where the rows do.
+        skip = at if same else 0
+        count = np.zeros((min(step, len(a) - at), len(b) - skip), np.int8)
         for place, lo, hi in bounds:
-            count += (place >= lo[at : at + step, None]) & (place < hi[at : at + step, None])
+            own = place[skip:]
+            count += (own >= lo[at : at + step, None]) & (own < hi[at : at + step, None])
         i, j = np.nonzero(count >= least)
-        i += at
+        i, j = i + at, j + skip
         if same:
             i, j = i[i < j], j[i < j]
         yield i, j
