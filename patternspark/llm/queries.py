@@ -58,4 +58,14 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f for f in (op1_token_files, op2_licences, op3_simhash, op4_toxicity, op5_byte_bpe, op6_warc, op7_mixing, op8_nearest, op9_quality, op10_vector_copies)
 }
 
-ORACLE_SQL: dict[str, str] = {}
+#: Only integers and booleans are compared, so sums in another order cannot matter.
+ORACLE_SQL: dict[str, str] = {
+    "op10_vector_copies": """
+        WITH RECURSIVE v AS (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings WHERE label IS NOT NULL AND embedding IS NOT NULL),
+        l AS (SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.label = b.label AND a.vec_id <> b.vec_id WHERE list_cosine_similarity(a.e, b.e) >= 0.93),
+        r AS (SELECT vec_id, vec_id AS reached FROM embeddings UNION SELECT r.vec_id, l.b FROM r JOIN l ON l.a = r.reached),
+        c AS (SELECT vec_id, min(reached) AS component_id FROM r GROUP BY vec_id),
+        n AS (SELECT a, count(*) AS n FROM l GROUP BY a)
+        SELECT c.vec_id, CAST(coalesce(n.n, 0) AS BIGINT) AS n_links, c.component_id, c.vec_id = c.component_id AS kept FROM c LEFT JOIN n ON n.a = c.vec_id
+    """,
+}
