@@ -35,7 +35,7 @@ from patternspark.llm.common import columns_of, mix64, range_hashes, shielded, w
 BUCKETS = 1 << 14  # half for words, half for shapes
 FIT_ROWS = 20_000
 SMOOTH = 1.0
-SLICE = 4_000_000
+SLICE = 1_000_000
 
 _CLASS = np.full(256, 4, np.uint64)
 _CLASS[[*range(97, 123)]] = 1
