@@ -34,6 +34,7 @@ from patternspark.llm.common import columns_of, partitions, scratch
 COUNTS = np.array([0, 60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2, 1, 0])
 WIDTHS = np.array([0, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30, 60, 0])
 BLOCK_WORDS = 1 << 16
+_BITS = np.array([max(1, x.bit_length()) for x in range(1 << 16)], np.uint8)
 
 
 def encode(values: np.ndarray) -> np.ndarray:
@@ -59,9 +60,13 @@ def encode_runs(values: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np
             words += own
             sizes.append(sum(map(len, own)))
         return np.concatenate(words).astype(np.uint64), np.array(sizes)
-    # float64 is exact below 2**53; above it the rounded value can only need more bits.
-    bits = np.maximum(np.frexp(values.astype(np.float64))[1], 1).astype(np.uint8)
-    room = np.repeat(ends, lengths) - np.arange(n)
+    if int(values.max()) >> 16:
+        # float64 is exact below 2**53; above it the rounded value can only need more bits.
+        bits = np.maximum(np.frexp(values.astype(np.float64))[1], 1).astype(np.uint8)
+    else:
+        bits = _BITS[values]
+    # Ids left in the run, as far as a selector can reach: bytes keep the passes below short.
+    room = np.minimum(np.repeat(ends, lengths) - np.arange(n), 60).astype(np.uint8)
     choice = np.full(n, 14, np.uint8)
     peak, have, least = bits, 1, int(bits.min())
     for s in range(13, 0, -1):
@@ -72,8 +77,8 @@ def encode_runs(values: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np
             step = min(have, want - have)
             peak = np.maximum(peak[: len(peak) - step], peak[step:])
             have += step
-        choice[np.flatnonzero((peak <= width) & (room[: len(peak)] >= want))] = s
-    jump = (np.arange(n) + COUNTS[choice]).tolist()
+        np.copyto(choice[: len(peak)], s, where=(peak <= width) & (room[: len(peak)] >= want))
+    jump = memoryview(np.arange(n, dtype=np.int64) + COUNTS[choice])
     starts, at = [], 0
     while at < n:
         starts.append(at)
@@ -152,7 +157,7 @@ def library_encoder(path: str) -> TextEncoder:
                 out[k] = struct.pack(f"<{len(e.ids)}I", *e.ids)
             return out
 
-        _HELD[path] = TextEncoder(encode_many)
+        _HELD[path] = TextEncoder(encode_many, 400_000)
     return _HELD[path]
 
 
