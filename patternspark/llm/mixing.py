@@ -4,8 +4,10 @@ Token weights are summed into cells of source x language x topic (one shuffle of
 cell sums). The cell table is raked to the three target marginals: each round
 scales all cells of one source, language, then topic to its target. A document is
 then sampled with the probability its cell was given: the cell's raked weight over
-its own tokens, scaled so that the largest is 1 (or so that ``keep`` of all tokens
-stay). The draw is a hash of the document id, so it repeats and needs no state.
+its own tokens, times one factor set so that ``keep`` of the raked cells' tokens
+stay, whatever their number. Cells that would need more than all they have are
+drawn whole, and the factor makes up for what they lack. The draw is a hash of the
+document id, so it repeats and needs no state.
 
 The cell table has at most (values of source) x (values of language) x (topics)
 rows, whatever the number of documents; it is joined back through a plain join.
@@ -28,6 +30,7 @@ from patternspark.llm.common import shielded, written
 
 ROUNDS = 12
 TEMPER = 0.7
+KEEP = 0.3
 SEED = 17
 DIMENSIONS = ("_source", "_lang", "_topic")
 
@@ -76,14 +79,21 @@ def rake(cells: DataFrame, targets: dict[str, DataFrame] | None = None, rounds:
     return now.select(*DIMENSIONS, "tokens", (F.col("weight") / F.sum("weight").over(Window.partitionBy())).alias("weight"))
 
 
-def rates(raked: DataFrame, keep: float | None = None) -> DataFrame:
-    """The sampling probability of each cell: weight over tokens, at most 1."""
+def rates(raked: DataFrame, keep: float = KEEP) -> DataFrame:
+    """The sampling probability of each cell: weight over tokens times one factor, at most 1, so that ``keep`` of the tokens is expected.
+
+    If the cells of the highest ratios are drawn whole, the others share the rest of the volume by weight. The kept tokens are
+    the least of these bounds over all numbers of whole cells, so the factor is the largest of those the bounds ask for.
+    """
+    if not 0 <= keep <= 1:
+        raise ValueError("keep is a share of the tokens, from 0 to 1")
     out = raked.withColumn("ratio", F.col("weight") / F.col("tokens"))
-    if keep is None:
-        scale = 1 / F.max("ratio").over(Window.partitionBy())
-    else:
-        scale = F.lit(keep) * F.sum("tokens").over(Window.partitionBy())
-    return out.select(*DIMENSIONS, F.least(F.lit(1.0), F.col("ratio") * scale).alias("rate"))
+    falling = Window.orderBy(F.desc("ratio"), *DIMENSIONS)
+    whole = F.coalesce(F.sum("tokens").over(falling.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0))
+    others = F.sum("weight").over(falling.rowsBetween(0, Window.unboundedFollowing))
+    volume = F.lit(float(keep)) * F.sum("tokens").over(Window.partitionBy())
+    asked = out.withColumns({"_rest": volume - whole, "_others": others}).withColumn("_factor", F.when(F.col("_others") > 0, F.col("_rest") / F.col("_others")))
+    return asked.select(*DIMENSIONS, F.least(F.lit(1.0), F.col("ratio") * F.max("_factor").over(Window.partitionBy())).alias("rate"))
 
 
 def described(docs: DataFrame) -> DataFrame:
@@ -95,7 +105,7 @@ def draw(doc_id: Column) -> Column:
     return (F.shiftrightunsigned(F.xxhash64(F.lit(SEED), F.coalesce(doc_id.cast("long"), F.lit(-1))), 11).cast("double") + 0.5) / float(1 << 53)
 
 
-def plan(docs: DataFrame, targets: dict[str, DataFrame] | None = None, keep: float | None = None, rounds: int = ROUNDS) -> tuple[DataFrame, DataFrame]:
+def plan(docs: DataFrame, targets: dict[str, DataFrame] | None = None, keep: float = KEEP, rounds: int = ROUNDS) -> tuple[DataFrame, DataFrame]:
     """The raked cells and their rates, both written."""
     cells = written(cells_of(described(docs).select(*DIMENSIONS, "_tokens")), "cells")
     raked = written(rake(cells, targets, rounds), "raked")
@@ -109,7 +119,7 @@ def _with_rate(described_docs: DataFrame, found: DataFrame) -> DataFrame:
     return described_docs.join(r, same[0] & same[1] & same[2], "left").drop(*(f"r{d}" for d in DIMENSIONS)).withColumn("_rate", F.coalesce("rate", F.lit(0.0))).drop("rate")
 
 
-def sampled(docs: DataFrame, targets: dict[str, DataFrame] | None = None, keep: float | None = None) -> DataFrame:
+def sampled(docs: DataFrame, targets: dict[str, DataFrame] | None = None, keep: float = KEEP) -> DataFrame:
     """The documents drawn, with all their columns."""
     _, found = plan(docs, targets, keep)
     return shielded(docs, lambda d: _with_rate(described(d), found).where(draw(F.col("doc_id")) < F.col("_rate")).drop(*DIMENSIONS, "_tokens", "_rate"))
