@@ -5,7 +5,8 @@ from a rank file: every vocabulary entry becomes a piece of byte-mapped
 characters with the negative rank as its score, so the library merges in rank
 order; normalisation is the identity. Pre-tokens are encoded one by one.
 
-Texts are cut at single blanks between two non-blank characters. There a
+Texts are cut at single blanks between two non-blank characters, the second no NUL
+(it marks pieces without a leading blank, so no other piece may begin with it). There a
 pre-token always ends, whatever the context, so the ids of a text are the ids of
 its pieces in order, and pieces met before come from a bounded memo. Cutting and
 memo change the cost only, never the ids.
@@ -30,7 +31,7 @@ from patternspark.llm.common import columns_of
 MEMO_ENTRIES = 300_000
 MEMO_CHARS = 64
 _ODD_BLANKS = tuple(c for c in map(chr, range(0x3001)) if c.isspace() and c not in " \n")
-_SAFE_CUT = re.compile(r"(?<=\S) (?=\S)")
+_SAFE_CUT = re.compile(r"(?<=\S) (?=[^\s\0])")
 
 
 class TextEncoder:
