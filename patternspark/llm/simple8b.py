@@ -18,6 +18,7 @@ among equals; an empty table writes no block and reads back empty.
 
 from __future__ import annotations
 
+import re
 import struct
 import zlib
 from collections.abc import Iterator
@@ -129,10 +130,11 @@ _HELD: dict[str, TextEncoder] = {}
 
 
 def library_encoder(path: str) -> TextEncoder:
-    """The tokenizers library on a vocabulary file; strings of special tokens in a text are ordinary text.
+    """The tokenizers library on a vocabulary file, as called plainly: strings of added tokens in a text become the added token's id.
 
     A piece that is one run of Latin letters is one pre-token, so it goes straight to the library's model in byte-mapped
-    characters; every other piece takes the library's whole way.
+    characters; every other piece takes the library's whole way. Cuts at blanks must not touch an added token, so one that
+    holds letters alone or white space, or that takes neighbours into account, is refused.
     """
     if path not in _HELD:
         import os
@@ -141,7 +143,9 @@ def library_encoder(path: str) -> TextEncoder:
         from tokenizers import Tokenizer
 
         engine = Tokenizer.from_file(path)
-        engine.encode_special_tokens = True
+        for added in engine.get_added_tokens_decoder().values():
+            if added.lstrip or added.rstrip or added.single_word or added.normalized or added.content.isalpha() or re.search(r"\s", added.content) or added.content[-1:] in ".,":
+                raise ValueError(f"texts cannot be cut around the added token {added.content!r}")
         model, mapped = engine.model, {b: ord(c) for b, c in enumerate(byte_alphabet())}
 
         def encode_many(pieces: list[str]) -> list[bytes]:
