@@ -9,6 +9,9 @@ stay, whatever their number. Cells that would need more than all they have are
 drawn whole, and the factor makes up for what they lack. The draw is a hash of the
 document id, so it repeats and needs no state.
 
+Rounds go on until every marginal is within ``TOLERANCE`` of its target, for ``ROUNDS``
+rounds at most; where targets contradict the empty cells, the largest gap left is logged.
+
 The cell table has at most (values of source) x (values of language) x (topics)
 rows, whatever the number of documents; it is joined back through a plain join.
 
@@ -17,18 +20,21 @@ a hot source is cut back and the rest is raised. Targets of values with no token
 are ignored and the others normalised.
 
 Defined results: nulls of source, language are a value of their own; null and
-empty texts weigh 0 tokens and have the topic "empty"; repeated rows are drawn
-alike; a null id is drawn as one document; an empty table gives an empty result.
+blank texts weigh 0 tokens, have the topic "empty" and the rate 0, so they are never
+drawn and the sample holds none; repeated rows are drawn alike; a null id is drawn as one document; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
+import logging
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from patternspark.llm.common import shielded, written
 
-ROUNDS = 12
+ROUNDS = 60
+TOLERANCE = 1e-4
 TEMPER = 0.7
 KEEP = 0.3
 SEED = 17
@@ -63,19 +69,35 @@ def default_targets(cells: DataFrame, dimension: str, temper: float = TEMPER) ->
     return sums.select(dimension, (F.col("p") / F.sum("p").over(Window.partitionBy())).alias("share"))
 
 
-def rake(cells: DataFrame, targets: dict[str, DataFrame] | None = None, rounds: int = ROUNDS, temper: float = TEMPER, per_write: int = 4) -> DataFrame:
-    """Cells with ``tokens`` and raked ``weight`` (weights sum to 1); the small table is written every few rounds."""
+def largest_gap(cells: DataFrame) -> float:
+    """The largest difference of a marginal share of ``weight`` from its target (columns ``<dimension>_t``)."""
+    gaps = []
+    for d in DIMENSIONS:
+        sums = cells.groupBy(d).agg(F.sum("weight").alias("w"), F.first(f"{d}_t").alias("t"))
+        every = Window.partitionBy()
+        gaps.append(sums.select(F.abs(F.col("w") / F.sum("w").over(every) - F.col("t") / F.sum("t").over(every)).alias("gap")))
+    return gaps[0].unionAll(gaps[1]).unionAll(gaps[2]).agg(F.max("gap")).first()[0] or 0.0
+
+
+def rake(cells: DataFrame, targets: dict[str, DataFrame] | None = None, rounds: int = ROUNDS, temper: float = TEMPER, per_write: int = 4, tolerance: float = TOLERANCE) -> DataFrame:
+    """Cells with ``tokens`` and raked ``weight`` (weights sum to 1); the small table is written, and its gap measured, every few rounds."""
     now = cells.where("tokens > 0")
     for d in DIMENSIONS:
         own = (targets or {}).get(d)
         share = own.select(F.col(d).alias("_value"), F.col("share").alias(f"{d}_t")) if own is not None else default_targets(cells, d, temper).select(F.col(d).alias("_value"), F.col("share").alias(f"{d}_t"))
         now = now.join(share, now[d].eqNullSafe(share["_value"]), "inner").drop("_value")
     now = written(now.withColumn("weight", F.col("tokens") / F.sum("tokens").over(Window.partitionBy())), "cells")
+    gap = 0.0
     for k in range(rounds):
         for d in DIMENSIONS:
             now = now.withColumn("weight", F.col("weight") * F.col(f"{d}_t") / F.sum("weight").over(Window.partitionBy(d)))
         if (k + 1) % per_write == 0 or k + 1 == rounds:
             now = written(now, "cells")
+            gap = largest_gap(now)
+            if gap <= tolerance:
+                break
+    if gap > tolerance:
+        logging.getLogger(__name__).warning("mixing: after %d rounds a marginal share is still %.6f off its target", rounds, gap)
     return now.select(*DIMENSIONS, "tokens", (F.col("weight") / F.sum("weight").over(Window.partitionBy())).alias("weight"))
 
 
