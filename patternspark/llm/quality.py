@@ -5,19 +5,23 @@ all documents and a *target* one counted over labelled good rows. Features are
 hashed word unigrams and bigrams, and 1- to 3-grams of word shapes (first and
 second character class, closing characters, repetition of the word before).
 A document's log importance weight is the sum of log(target / raw) over its
-features; the sample is the top k of weight plus Gumbel noise, which draws k
-documents without replacement in proportion to their importance.
+features. Its key is that weight plus standard Gumbel noise, and the sample is
+the k largest keys: k documents drawn without replacement in proportion to
+exp(weight).
 
-k is not a limit on rows: it is the number of documents that a calibration on the
-labelled rows finds likelier good than not. All counts cover all documents; only
-the labelled rows used are bounded (``fit_rows``). The noise of a document comes
-from its id, so a run can be repeated. The k-th key is found by narrowing
-histograms, not by a global sort.
+k is a share of the documents, given (``share``) or estimated: a logistic curve
+fitted to the labelled rows' log weights gives each document a probability of
+being good, and k is the sum of these over all documents, rounded. The curve sets
+k alone; keys never see it.
+
+All counts cover all documents; only the labelled rows used are bounded
+(``fit_rows``). The noise of a document comes from its id, so a run can be
+repeated. The k-th key is found by narrowing histograms, not by a global sort.
 
 Defined results: null, empty and blank texts have no features and weight 0;
 repeated rows share weight and noise, and are kept or go together (ties with the
-k-th key all stay); with no labels of both kinds nothing is rejected; an empty
-table gives an empty result.
+k-th key all stay); a doc_id labelled both good and poor counts as unlabelled; with
+no labels of both kinds nothing is rejected; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -27,14 +31,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from patternspark.llm.common import columns_of, mix64, range_hashes, shielded, word_spans, written
+from patternspark.llm.common import drop_written, mix64, range_hashes, shielded, word_spans, written
 
 BUCKETS = 1 << 14  # half for words, half for shapes
 FIT_ROWS = 20_000
-SMOOTH = 1.0
+SMOOTH = 1000.0
 SLICE = 1_000_000
 
 _CLASS = np.full(256, 4, np.uint64)
@@ -92,91 +96,110 @@ def _parts(texts: pd.Series) -> Iterator[tuple[slice, list[bytes]]]:
 
 
 def _counts(docs: DataFrame) -> DataFrame:
-    """(kind, bucket, n): kind 0 all rows, 1 labelled good, 2 labelled bad. Each task adds up before the shuffle."""
+    """(kind, bucket, n): kind 0 all rows, 1 labelled good. Each task adds up before the shuffle."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        total = np.zeros((3, BUCKETS), np.int64)
+        total = np.zeros((2, BUCKETS), np.int64)
         for batch in batches:
             for where, texts in _parts(batch["text"]):
                 bucket, doc = features(texts)
                 total[0] += np.bincount(bucket, minlength=BUCKETS)
                 label = batch["label"].iloc[where].to_numpy()[doc] if len(doc) else np.empty(0)
-                for kind, value in ((1, 1), (2, 0)):
-                    total[kind] += np.bincount(bucket[label == value], minlength=BUCKETS)
+                total[1] += np.bincount(bucket[label == 1], minlength=BUCKETS)
         kind, bucket = np.nonzero(total)
         yield pd.DataFrame({"kind": kind.astype(np.int32), "bucket": bucket.astype(np.int32), "n": total[kind, bucket]})
 
     return docs.mapInPandas(run, "kind int, bucket int, n long").groupBy("kind", "bucket").agg(F.sum("n").alias("n"))
 
 
+def log_ratios(raw: np.ndarray, target: np.ndarray) -> np.ndarray:
+    """log(target / raw) by bucket, words and shapes apart; the target is smoothed by ``SMOOTH`` features in the raw shares."""
+    half, out = BUCKETS // 2, np.zeros(BUCKETS)
+    for part in (slice(0, half), slice(half, BUCKETS)):
+        seen = raw[part] > 0
+        share = raw[part] / max(1.0, raw[part].sum())
+        wanted = (target[part] + SMOOTH * share) / (target[part].sum() + SMOOTH)
+        out[part][seen] = np.log(wanted[seen] / share[seen])
+    return out
+
+
+def logistic(weight: np.ndarray, good: np.ndarray, ridge: float = 1e-6, rounds: int = 60) -> tuple[float, float]:
+    """Slope and intercept of P(good) on the weight in units of its mean size; a small ridge bounds the slope of separable rows."""
+    x = np.stack([weight, np.ones_like(weight)], axis=1)
+    beta, hold = np.zeros(2), np.diag([ridge * len(weight), 1e-6])
+    for _ in range(rounds):
+        p = 1 / (1 + np.exp(-np.clip(x @ beta, -30, 30)))
+        step = np.linalg.solve(x.T @ (x * (p * (1 - p) + 1e-9)[:, None]) + hold, x.T @ (good - p) - hold @ beta)
+        beta = beta + step
+        if np.abs(step).max() < 1e-8:
+            break
+    return float(beta[0]), float(beta[1])
+
+
 class Model:
-    """Log ratios by bucket and the calibration of mean weights."""
+    """Log ratios by bucket, and the curve from log weights to the probability of being good."""
 
-    def __init__(self, ratio: np.ndarray, slope: float = 1.0, cut: float = -math.inf):
-        self.ratio, self.slope, self.cut = ratio, slope, cut
+    def __init__(self, ratio: np.ndarray, unit: float = 1.0, slope: float = 0.0, bias: float = 0.0):
+        self.ratio, self.unit, self.slope, self.bias = ratio, unit, slope, bias
 
-    def weigh(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Log weight and number of features of each text."""
+    def weigh(self, texts: list[bytes]) -> np.ndarray:
+        """Log weight of each text."""
         bucket, doc = features(texts)
-        return np.bincount(doc, self.ratio[bucket], len(texts)), np.bincount(doc, minlength=len(texts))
+        return np.bincount(doc, self.ratio[bucket], len(texts))
 
 
 def _sample(labels: DataFrame, fit_rows: int) -> DataFrame:
-    rows = labels.where(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("_id"), F.col("quality").cast("int").alias("label"))
-    return rows.dropDuplicates(["_id"]).orderBy(F.xxhash64("_id"), "_id").limit(fit_rows)
+    rows = labels.where(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull()).groupBy(F.col("doc_id").alias("_id")).agg(F.min("quality").cast("int").alias("label"), F.max("quality").cast("int").alias("_most"))
+    return rows.where("label = _most").drop("_most").orderBy(F.xxhash64("_id"), "_id").limit(fit_rows)
+
+
+def _weigher(ratio: np.ndarray):
+    @F.pandas_udf("double")
+    def weigh(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        own = Model(ratio)
+        for texts in batches:
+            done = [own.weigh(part) for _, part in _parts(texts)]
+            yield pd.Series(np.concatenate(done) if done else np.empty(0), dtype=float)
+
+    return weigh
 
 
 def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> Model | None:
-    """Count both models over all documents in one pass, then calibrate on the labelled rows; None without both labels."""
-    marked = docs.select("doc_id", F.col("text").cast("binary").alias("text")).join(F.broadcast(_sample(labels, fit_rows)), F.col("doc_id") == F.col("_id"), "left").select("text", "label")
-    counts = np.zeros((3, BUCKETS))
-    for r in _counts(marked).collect():
+    """Count both models over all documents in one pass, then the curve on the labelled rows; None without both labels."""
+    marked = docs.select("doc_id", F.col("text").cast("binary").alias("text")).join(F.broadcast(_sample(labels, fit_rows)), F.col("doc_id") == F.col("_id"), "left").select("_id", "text", "label")
+    counts = np.zeros((2, BUCKETS))
+    for r in _counts(marked.select("text", "label")).collect():
         counts[r["kind"], r["bucket"]] = r["n"]
-    if not counts[1].any() or not counts[2].any():
+    ratio = log_ratios(counts[0], counts[1])
+    # One row for a labelled id, whatever the number of its rows.
+    seen = marked.where("label IS NOT NULL").select("_id", "label", _weigher(ratio)("text").alias("w")).groupBy("_id", "label").agg(F.min("w").alias("w")).collect()
+    good = np.array([r["label"] for r in seen], float)
+    if not counts[1].any() or not good.any() or good.all():
         return None
-    half = BUCKETS // 2
-    ratio = np.zeros(BUCKETS)
-    for part in (slice(0, half), slice(half, BUCKETS)):
-        target, raw = counts[1, part] + SMOOTH * counts[0, part] / max(1, counts[0, part].sum()) * 1e3, counts[0, part] + 1e-9
-        ratio[part] = np.where(counts[0, part] > 0, np.log(np.maximum(target, 1e-12) / target.sum()) - np.log(raw / raw.sum()), 0)
-    model = Model(ratio)
+    weight = np.array([r["w"] for r in seen])
+    unit = max(float(np.abs(weight).mean()), 1e-9)
+    return Model(ratio, unit, *logistic(weight / unit, good))
 
-    def means(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            for where, texts in _parts(batch["text"]):
-                weight, n = model.weigh(texts)
-                yield pd.DataFrame({"m": weight / np.maximum(n, 1), "label": batch["label"].iloc[where].to_numpy()})
-
-    seen = marked.where("label IS NOT NULL").mapInPandas(means, "m double, label int").collect()
-    m, y = np.array([r["m"] for r in seen]), np.array([r["label"] for r in seen])
-    order = np.argsort(m, kind="stable")
-    m, y = m[order], y[order]
-    # The cut with the fewest errors; of equal ones the middle of the widest gap.
-    errors = np.concatenate([[0], np.cumsum(y)]) + np.concatenate([np.cumsum((y == 0)[::-1])[::-1], [0]])
-    edges = np.concatenate([[m[0] - 1], (m[1:] + m[:-1]) / 2, [m[-1] + 1]])
-    gaps = np.concatenate([[0], np.diff(m), [0]])
-    best = np.flatnonzero(errors == errors.min())
-    model.cut = float(edges[best[np.argmax(gaps[best])]])
-    return model
+
+def gumbel(doc_id: Column, seed: Column | None = None) -> Column:
+    """Standard Gumbel noise from the id: -log(-log(u)) of a hashed u in (0, 1)."""
+    hashed = F.xxhash64(F.lit("gumbel"), doc_id, *([] if seed is None else [seed]))
+    return -F.log(-F.log((F.shiftrightunsigned(hashed, 11).cast("double") + 0.5) / float(1 << 53)))
 
 
 def weighted(docs: DataFrame, model: Model | None) -> DataFrame:
-    """All columns of ``docs`` with _weight (log importance), _likely (mean weight above the calibrated cut) and _key (weight plus Gumbel noise)."""
+    """All columns of ``docs`` with _weight (log importance), _good (probability by the curve) and _key (weight plus Gumbel noise)."""
     if model is None:
-        return docs.withColumns({"_weight": F.lit(0.0), "_likely": F.lit(True), "_key": F.lit(0.0)})
-    ratio, cut = model.ratio, model.cut
+        return docs.withColumns({"_weight": F.lit(0.0), "_good": F.lit(1.0), "_key": F.lit(0.0)})
+    out = docs.withColumn("_weight", _weigher(model.ratio)(F.col("text").cast("binary")))
+    line = F.col("_weight") * (model.slope / model.unit) + model.bias
+    return out.withColumns({"_good": 1 / (1 + F.exp(-line)), "_key": F.col("_weight") + gumbel(F.col("doc_id"))})
 
-    @F.pandas_udf("weight double, n double")
-    def weigh(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
-        own = Model(ratio)
-        for texts in batches:
-            done = [own.weigh(part) for _, part in _parts(texts)]
-            yield pd.DataFrame({"weight": np.concatenate([d[0] for d in done]), "n": np.concatenate([d[1] for d in done]).astype(float)}) if done else pd.DataFrame({"weight": [], "n": []}, dtype=float)
 
-    uniform = (F.shiftrightunsigned(F.xxhash64(F.lit("gumbel"), F.col("doc_id")), 11).cast("double") + 0.5) / float(1 << 53)
-    out = docs.withColumn("_w", weigh(F.col("text").cast("binary")))
-    # The weight above the cut decides, as the calibrated log odds; noise is standard Gumbel.
-    return out.withColumns({"_weight": F.col("_w.weight"), "_likely": (F.col("_w.n") == 0) | (F.col("_w.weight") > F.col("_w.n") * cut), "_key": F.col("_w.weight") - F.col("_w.n") * cut - F.log(-F.log(uniform))}).drop("_w")
+def sample_size(keys: DataFrame, share: float | None = None) -> int:
+    """k: ``share`` of the rows, or the expected number of good ones."""
+    n, good = keys.agg(F.count(F.lit(1)), F.sum("_good")).first()
+    return round(n * share) if share is not None else round(good or 0)
 
 
 def kth_largest(keys: DataFrame, k: int, column: str = "_key", bins: int = 4096, few: int = 10_000) -> float:
@@ -200,17 +223,17 @@ def kth_largest(keys: DataFrame, k: int, column: str = "_key", bins: int = 4096,
     return float(keys.where(F.col(column).between(low, high)).orderBy(F.desc(column)).limit(k - above).agg(F.min(column)).first()[0])
 
 
-def resample(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> DataFrame:
+def resample(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS, share: float | None = None) -> DataFrame:
     """doc_id, log_weight, sample_key, kept for every row: the Gumbel top-k sample of all documents."""
     keys = written(weighted(docs.select("doc_id", "text"), fit(docs, labels, fit_rows)).drop("text"), "weights")
-    k = keys.where("_likely").count()
-    cut = kth_largest(keys, k)
+    cut = kth_largest(keys, sample_size(keys, share))
     return keys.select("doc_id", F.col("_weight").alias("log_weight"), F.col("_key").alias("sample_key"), (F.col("_key") >= F.lit(cut)).alias("kept"))
 
 
-def keep_good(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> DataFrame:
+def keep_good(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS, share: float | None = None) -> DataFrame:
     """The documents drawn, all columns. Keys are computed again rather than joined: no text is shuffled."""
     model = fit(docs, labels, fit_rows)
-    keys = written(weighted(docs.select("doc_id", "text"), model).select("_key", "_likely"), "keys")
-    cut = kth_largest(keys, keys.where("_likely").count())
-    return shielded(docs, lambda d: weighted(d, model).where(F.col("_key") >= F.lit(cut)).drop("_weight", "_likely", "_key"))
+    keys = written(weighted(docs.select("doc_id", "text"), model).select("_key", "_good"), "keys")
+    cut = kth_largest(keys, sample_size(keys, share))
+    drop_written(keys)
+    return shielded(docs, lambda d: weighted(d, model).where(F.col("_key") >= F.lit(cut)).drop("_weight", "_good", "_key"))
