@@ -1,41 +1,50 @@
 """Exact nearest neighbours by a block matrix join of int8 products.
 
-Vectors are dealt to blocks by a hash of their id and packed, block by block, into
-one row: ids, float matrix, int8 codes and per-vector scales. Every query block
-meets every candidate block once (a tile). In a tile the int8 product gives every
-inner product up to a bound that follows from the rounding of both vectors:
+Vectors of one length are dealt to blocks by a hash of their id and packed, block by
+block, into one row of int8 codes with a scale, a norm and the norm of the rounding
+error each; their doubles stay where they are. Every query block meets every candidate
+block, ``span`` blocks a task. The int8 product of a tile gives every inner product up
+to a bound that follows from the rounding of both vectors:
 
     |q.x - q'.x'| <= |q| |x - x'| + |q - q'| |x'|
 
-Pairs whose upper bound lies below the query's k-th best lower bound in the tile
-cannot be among its k best; the survivors are computed in double precision and
-the tile's k best go on. The k best of all tiles are then merged per query.
-The bound is rigorous, so the result is exact, ties included.
-
-Tiles are rows joined on their block numbers: queries are a stated set, blocks
-have a bounded number of vectors, and nothing is broadcast.
-
-Defined results: vectors that are null, empty, zero, of another length than the
-most frequent one, or hold null or non-finite components take no part, as query
-or candidate; null ids take no part; rows repeating an id are candidates each on
-their own but for the query of that id; ties go to the smaller id; an empty table
-gives an empty result.
+A task keeps, over its tiles, the k best lower bounds of each query; pairs whose upper
+bound lies below the k-th of them cannot be among the k best. The survivors of all
+tasks are pruned once more by the k best lower bounds of the query, a heap for each
+query; only for what is left the doubles are fetched, the inner products computed and
+the k best taken by a heap. The bound is rigorous, so the result is exact, ties included.
+
+Of equal vectors only the k + 1 smallest ids can be among the k best of any query
+(ties go to the smaller id, and one may be the query itself), so no more are packed:
+a vector that very many rows share costs no more than k + 1 rows.
+
+Queries are a stated set, blocks and spans have a bounded number of vectors, and
+nothing is broadcast but the table of vector lengths.
+
+Defined results: vectors that are null, empty, zero, or hold null or non-finite
+components take no part, as query or candidate; null ids take no part; vectors of
+another length than the query's are no candidates of it; rows that repeat an id and
+its vector count once; rows that repeat an id with another vector are candidates each
+on their own, but not for queries of that id, and queries each with a list of its own;
+an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import heapq
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from patternspark.llm.common import usable_vector, written
+from patternspark.llm.common import partitions, usable_vector, written
 
 K = 20
 BLOCK = 4096
-PACKED = "block int, n int, dim int, ids binary, vectors binary, codes binary, scales binary, slack binary"
+SPAN_BYTES = 32 << 20
+PACKED = "dim int, block int, rows binary, ids binary, codes binary, scales binary, norms binary, slack binary"
+TINY = 1e-290  # keeps scales of denormal vectors away from zero
 
 
 def usable(rows: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:
@@ -45,84 +54,96 @@ def usable(rows: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding")
 
 def quantise(m: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Codes, scale and norm of the rounding error of each row."""
-    scale = np.abs(m).max(1) / 127
+    scale = np.maximum(np.abs(m).max(1) / 127, TINY)
     codes = np.rint(m / scale[:, None]).astype(np.int8)
-    return codes, scale, np.linalg.norm(m - codes * scale[:, None], axis=1) * (1 + 1e-9) + 1e-12
+    return codes, scale, np.linalg.norm(m - codes * scale[:, None], axis=1) * (1 + 1e-9) + 1e-290
 
 
-def packed(vectors: DataFrame, n: int, block: int = BLOCK) -> DataFrame:
-    """Rows of about ``block`` vectors each; the hash of the id deals them evenly, whatever the ids are."""
-    count = max(1, -(-n // block))
+def packed(vectors: DataFrame, count: str) -> DataFrame:
+    """Rows of about ``BLOCK`` vectors each; the hash of the row deals them evenly over the ``count`` blocks of their length."""
 
     def pack(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("vec_id", kind="stable")
         m = np.stack(pdf["v"].to_numpy())
         codes, scale, slack = quantise(m)
-        return pd.DataFrame({"block": [int(pdf["block"].iloc[0])], "n": [len(m)], "dim": [m.shape[1]], "ids": [pdf["vec_id"].to_numpy(np.int64).tobytes()], "vectors": [m.tobytes()], "codes": [codes.tobytes()], "scales": [scale.tobytes()], "slack": [slack.tobytes()]})
+        return pd.DataFrame({"dim": [m.shape[1]], "block": [int(pdf["block"].iloc[0])], "rows": [pdf["row"].to_numpy(np.int64).tobytes()], "ids": [pdf["vec_id"].to_numpy(np.int64).tobytes()], "codes": [codes.tobytes()], "scales": [scale.tobytes()], "norms": [np.linalg.norm(m, axis=1).tobytes()], "slack": [slack.tobytes()]})
 
-    dealt = vectors.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(count)).cast("int"))
-    return dealt.groupBy("block").applyInPandas(pack, PACKED)
+    return vectors.withColumn("block", F.pmod(F.xxhash64("row"), F.col(count)).cast("int")).groupBy("dim", "block").applyInPandas(pack, PACKED)
 
 
 class Block:
-    def __init__(self, n: int, dim: int, ids: bytes, vectors: bytes, codes: bytes, scales: bytes, slack: bytes):
-        self.ids = np.frombuffer(ids, np.int64)
-        self.m = np.frombuffer(vectors).reshape(n, dim)
+    """Codes and bounds of the vectors of a packed row."""
+
+    def __init__(self, row: pd.Series):
+        self.rows, self.ids = np.frombuffer(row["rows"], np.int64), np.frombuffer(row["ids"], np.int64)
         # float32 products of codes are exact: 127 * 127 * dim stays below 2**24 for up to 1,040 dimensions; more go in float64.
-        self.codes = np.frombuffer(codes, np.int8).reshape(n, dim).astype(np.float32 if dim <= 1000 else np.float64)
-        self.scale, self.slack = np.frombuffer(scales), np.frombuffer(slack)
-        self.norm = np.linalg.norm(self.m, axis=1)
-
-
-def best_of_tile(q: Block, x: Block, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(query id, candidate id, score) of the k best candidates of each query in the tile."""
-    rough_norm = x.norm + x.slack
-    out_q, out_x, out_s = [], [], []
-    for at in range(0, len(q.ids), 512):
-        to = slice(at, at + 512)
-        rough = (q.codes[to] @ x.codes.T).astype(np.float64) * q.scale[to, None] * x.scale
-        bound = q.norm[to, None] * x.slack + q.slack[to, None] * rough_norm
-        own = q.ids[to, None] == x.ids
-        low = np.where(own, -np.inf, rough - bound)
-        if x.ids.size > k:
-            floor = np.partition(low, -k, axis=1)[:, -k]
-        else:
-            floor = np.full(len(low), -np.inf)
-        row, col = np.nonzero((rough + bound >= floor[:, None] - 1e-12) & ~own)
-        score = np.einsum("ij,ij->i", q.m[to][row], x.m[col])
-        order = np.lexsort((x.ids[col], -score, row))
-        row, col, score = row[order], col[order], score[order]
-        starts = np.searchsorted(row, np.arange(len(low)))
-        keep = np.arange(len(row)) - starts[row] < k
-        out_q.append(q.ids[to][row[keep]])
-        out_x.append(x.ids[col[keep]])
-        out_s.append(score[keep])
-    return np.concatenate(out_q), np.concatenate(out_x), np.concatenate(out_s)
+        dim = int(row["dim"])
+        self.codes = np.frombuffer(row["codes"], np.int8).reshape(-1, dim).astype(np.float32 if dim <= 1000 else np.float64)
+        self.scale, self.norm, self.slack = (np.frombuffer(row[c]) for c in ("scales", "norms", "slack"))
+
+
+def bounds(q: Block, x: Block, to: slice) -> tuple[np.ndarray, np.ndarray]:
+    """Lower and upper bounds of the inner products of some queries with all candidates; -inf for the query's own id."""
+    rough = (q.codes[to] @ x.codes.T).astype(np.float64) * q.scale[to, None] * x.scale
+    slack = q.norm[to, None] * x.slack + q.slack[to, None] * (x.norm + x.slack) + 1e-12 * q.norm[to, None] * x.norm
+    own = q.ids[to, None] == x.ids
+    return np.where(own, -np.inf, rough - slack), np.where(own, -np.inf, rough + slack)
+
+
+def survivors(q: Block, blocks: list[Block], k: int) -> pd.DataFrame:
+    """q, x, low, high: pairs of row numbers that may be among the k best of their query in these blocks."""
+    out = []
+    for at in range(0, len(q.ids), 256):
+        to = slice(at, min(at + 256, len(q.ids)))
+        n = to.stop - at
+        best, held = np.full((n, k), -np.inf), []
+        for x in blocks:
+            low, high = bounds(q, x, to)
+            # The k best lower bounds so far, of this block and those before.
+            top = np.partition(low, -k, axis=1)[:, -k:] if low.shape[1] > k else low
+            best = np.partition(np.concatenate([best, top], axis=1), -k, axis=1)[:, -k:]
+            row, col = np.nonzero((high >= best.min(1)[:, None]) & (high > -np.inf))
+            held.append((row, x.rows[col], low[row, col], high[row, col]))
+        row, found, low, high = (np.concatenate(c) for c in zip(*held, strict=True))
+        stay = high >= best.min(1)[row]
+        out.append(pd.DataFrame({"q": q.rows[to][row[stay]], "x": found[stay], "low": low[stay], "high": high[stay]}))
+    return pd.concat(out, ignore_index=True)
 
 
 def nearest(rows: DataFrame, is_query: str = "vec_id % 20 = 0", k: int = K, block: int = BLOCK) -> DataFrame:
     """query_id, rank, vec_id, score: each query's k nearest by inner product."""
-    vectors = written(usable(rows), "vectors")
-    sizes = vectors.groupBy(F.size("v").alias("d")).agg(F.count(F.lit(1)).alias("n"), F.count_if(F.expr(is_query)).alias("q")).orderBy(F.desc("n"), "d").limit(1).collect()
-    if not sizes:
-        return rows.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    d, n, n_queries = sizes[0]
-    vectors = vectors.where(F.size("v") == d)
-    cand = packed(vectors, n, block)
-    ask = packed(vectors.where(is_query), n_queries, block)
-    cand_blocks, ask_blocks = max(1, -(-n // block)), max(1, -(-n_queries // block))
-    names = [c.split()[0] for c in PACKED.split(", ")][1:]
-    left = ask.select(F.struct(*names).alias("q"), F.col("block").alias("qb"), F.explode(F.sequence(F.lit(0), F.lit(cand_blocks - 1))).alias("xb"))
-    right = cand.select(F.struct(*names).alias("x"), F.col("block").alias("xb"), F.explode(F.sequence(F.lit(0), F.lit(ask_blocks - 1))).alias("qb"))
-    tiles = left.hint("shuffle_merge").join(right, ["qb", "xb"]).select("q", "x")
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            for q, x in zip(batch["q"], batch["x"], strict=True):
-                a, b = (Block(**{c: v[c] for c in names}) if isinstance(v, dict) else Block(*v) for v in (q, x))
-                ids, found, score = best_of_tile(a, b, k)
-                yield pd.DataFrame({"query_id": ids, "vec_id": found, "score": score})
-
-    found = tiles.mapInPandas(run, "query_id long, vec_id long, score double")
-    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    spark = rows.sparkSession
+    vectors = written(usable(rows).distinct().withColumns({"row": F.monotonically_increasing_id(), "dim": F.size("v")}), "vectors")
+    queries = vectors.where(is_query)
+    sizes = written(vectors.groupBy("dim").agg(F.count(F.lit(1)).alias("n"), F.count_if(F.expr(is_query)).alias("asked")).where("asked > 0").select("dim", F.ceil(F.col("n") / block).cast("int").alias("blocks"), F.ceil(F.col("asked") / block).cast("int").alias("asks")), "lengths")
+    # One row for each length of vector that occurs.
+    lengths = F.broadcast(sizes)
+    tiles = sizes.agg(F.sum(F.col("blocks") * F.col("asks"))).first()[0] or 0
+    per_task = max(1, tiles // (4 * partitions(spark)))
+    span = F.least(F.greatest(F.lit(1), F.floor(F.lit(SPAN_BYTES) / (F.lit(block) * (F.col("dim") + 40)))), F.lit(per_task)).cast("int")
+    few = vectors.withColumn("place", F.row_number().over(Window.partitionBy("v").orderBy("vec_id"))).where(F.col("place") <= k + 1).drop("place")
+    cand = packed(few.join(lengths, "dim"), "blocks").join(lengths, "dim").select("*", F.floor(F.col("block") / span).cast("int").alias("span"), F.explode(F.sequence(F.lit(0), F.col("asks") - 1)).alias("ask")).drop("blocks", "asks")
+    ask = packed(queries.join(lengths, "dim"), "asks").join(lengths, "dim").select("*", F.col("block").alias("ask"), F.explode(F.sequence(F.lit(0), F.floor((F.col("blocks") - 1) / span).cast("int"))).alias("span")).drop("blocks", "asks")
+
+    def meet(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        if len(left) and len(right):
+            return survivors(Block(left.iloc[0]), [Block(r) for _, r in right.iterrows()], k)
+        return pd.DataFrame({"q": np.empty(0, np.int64), "x": np.empty(0, np.int64), "low": np.empty(0), "high": np.empty(0)})
+
+    keys = ("dim", "ask", "span")
+    found = ask.groupBy(*keys).cogroup(cand.groupBy(*keys)).applyInPandas(meet, "q long, x long, low double, high double")
+
+    def prune(pdf: pd.DataFrame) -> pd.DataFrame:
+        least = heapq.nlargest(k, pdf["low"].tolist())
+        return pdf[pdf["high"] >= least[-1]][["q", "x"]] if len(least) == k else pdf[["q", "x"]]
+
+    pairs = written(found.groupBy("q").applyInPandas(prune, "q long, x long"), "pairs")
+    asked = queries.select(F.col("row").alias("q"), F.col("vec_id").alias("query_id"), F.col("v").alias("qv"))
+    others = vectors.select(F.col("row").alias("x"), "vec_id", "v")
+    score = F.aggregate(F.zip_with("qv", "v", lambda a, b: a * b), F.lit(0.0), lambda a, b: a + b)
+    scored = pairs.join(asked, "q").join(others, "x").select("q", "query_id", "vec_id", score.alias("score"))
+
+    def merge(pdf: pd.DataFrame) -> pd.DataFrame:
+        best = heapq.nsmallest(k, zip((-pdf["score"]).tolist(), pdf["vec_id"].tolist(), strict=True))
+        return pd.DataFrame({"query_id": pdf["query_id"].iloc[0], "rank": np.arange(1, len(best) + 1, dtype=np.int32), "vec_id": [i for _, i in best], "score": [-s for s, _ in best]})
+
+    return scored.groupBy("q").applyInPandas(merge, "query_id long, rank int, vec_id long, score double")
