@@ -1,8 +1,8 @@
 """Toxicity by a weighted finite-state pattern grammar.
 
-A clause is read as a tape of marks: insult (strong or mild), threat, target,
-negation, report, other word. Four transducers are composed into one machine that
-rewrites the tape and weighs it:
+A clause is read as a tape of marks: insult, threat, target, negation, report, other
+word; insults carry the grade of their stem. Four transducers are composed into one
+machine that rewrites the tape and weighs it:
 
 * negation: an insult or threat within four marks after a negation is marked as negated;
 * report: after a verb of speech or a quote mark the rest of the clause is reported speech;
@@ -10,15 +10,14 @@ rewrites the tape and weighs it:
   guesses whether such a person follows and the next mark proves the guess, so it is nondeterministic and the best path counts;
 * attack: turns marked insults and threats into one of ``CHANNELS`` and puts the channel's weight on the arc.
 
-The weight of a clause is that of its best path; a document's score is the logistic
-of its clauses' sum. Patterns score, not words: the same stem weighs differently
+The weight of a clause is that of its best path, arcs times grades; a document's score is the
+logistic of its clauses' sum. Patterns score, not words: the same stem weighs differently
 bare, aimed, negated and reported, threats count only if aimed, and the weights are
 bounded so that one insult that is not aimed stays below ``THRESHOLD`` by itself.
 
 Stems are learned: prefixes of words (and whole words, closed by ``$``) whose
 documents are nearly all toxic, by log-likelihood ratio against the number of
-prefixes tried; a stem seen in no clean row is strong. Channel weights are fitted
-by ridge regression towards ``PRIOR``, which stands where labels show nothing of a
+prefixes tried, graded by the log odds of toxic rows. Channel weights are fitted by ridge regression towards ``PRIOR``, which stands where labels show nothing of a
 channel. Fitting uses a bounded sample of labelled ids (``fit_rows``), one text
 each; texts of shingle similarity 0.8 or more count once. Scores depend on the text alone.
 
@@ -59,13 +58,14 @@ SCOPE = 4
 SHINGLE = 5
 SIMILAR = 0.8
 
-# Marks of the lexical tape: strong insult, mild insult, threat, target, negation, report, other.
+# Marks of the lexical tape: insult, threat, target, negation, report, other.
 PLAIN = ("G", "N", "R", "O")
-ATTACKS = ("I", "i", "T")
-#: What the attack machine writes, and the weight that holds where labels show nothing.
-PRIOR = {"bare": 2.0, "aimed": 3.0, "mild": 1.0, "aimed_mild": 1.5, "negated": 0.5, "reported": 0.7, "threat": 3.0}
+ATTACKS = ("I", "T")
+#: What the attack machine writes, and the weight for each unit of a grade that holds where labels show nothing.
+PRIOR = {"bare": 0.8, "aimed": 1.2, "negated": 0.2, "reported": 0.25, "threat": 1.0}
 CHANNELS = tuple(PRIOR)
-ALONE = ("bare", "mild", "negated", "reported")
+ALONE = ("bare", "negated", "reported")
+THREAT_GRADE = 3.0
 
 
 def negation() -> Transducer:
@@ -118,7 +118,7 @@ def channel_of(attack: str) -> str | None:
         return "reported"
     if "n" in flags:
         return "negated"
-    return ("aimed" if "g" in flags else "bare") if attack[0] == "I" else ("aimed_mild" if "g" in flags else "mild")
+    return "aimed" if "g" in flags else "bare"
 
 
 def attack(weights: dict[str, float]) -> Transducer:
@@ -161,22 +161,22 @@ def _surprise(pos: int, neg: int, n_pos: int, n_neg: int) -> float:
     return out
 
 
-def choose_stems(counts: dict[str, tuple[int, int]], n_pos: int, n_neg: int, tried: int) -> dict[str, str]:
-    """Stems and their marks: the shortest prefixes that are precise and, among ``tried`` ones, beyond chance."""
+def choose_stems(counts: dict[str, tuple[int, int]], n_pos: int, n_neg: int, tried: int) -> dict[str, float]:
+    """Stems and their grades: the shortest prefixes that are precise and, among ``tried`` ones, beyond chance."""
     need = 2 * math.log(max(tried, 2)) + 4
     good = {f for f, (pos, neg) in counts.items() if pos >= 3 and pos >= 9 * neg and _surprise(pos, neg, n_pos, n_neg) > need}
-    kept: dict[str, str] = {}
-    # Strong ones first: a mild prefix does not hide a strong stem that begins with it.
+    kept: dict[str, float] = {}
+    # Stems of no clean row first: a weaker prefix does not hide a strong stem that begins with it.
     for f in sorted(good, key=lambda f: (counts[f][1] > 0, len(f), f)):
         if not any(f[:n] in kept for n in range(3, len(f))):
-            kept[f] = "i" if counts[f][1] else "I"
+            kept[f] = math.log((counts[f][0] + 0.5) / (counts[f][1] + 0.5))
     return kept
 
 
 class Grammar:
     """The automaton of stems and cues, the composed clause machine and the output layer."""
 
-    def __init__(self, stems: dict[str, str], weights: list[float] | None = None, bias: float = 0.0):
+    def __init__(self, stems: dict[str, float], weights: list[float] | None = None, bias: float = 0.0):
         self.stems, self.weights, self.bias = stems, tuple(PRIOR.values()) if weights is None else tuple(weights), bias
         self.cues = {w: mark for mark, words in (("T", THREATS), ("G", TARGETS), ("N", NEGATIONS), ("R", REPORTS)) for w in words}
         self.lengths = sorted({len(f) for f in stems})
@@ -193,22 +193,18 @@ class Grammar:
             self.words.make_automaton()
         return self.words
 
-    def mark(self, word: str) -> str:
-        """The lexical transducer: a word's mark."""
+    def mark(self, word: str) -> tuple[str, float]:
+        """The lexical transducer: a word's mark and grade; of several stems the highest grade counts."""
         kind = self.cues.get(word)
         if kind:
-            return kind
+            return kind, THREAT_GRADE
         if word in '"“”«»':
-            return "R"
-        closed, out = word + "$", "O"
-        for n in self.lengths:
-            found = self.stems.get(closed[:n])
-            if found == "I":
-                return found
-            out = found or out
-        return out
-
-    def tapes(self, text: str | None) -> Iterator[list[str]]:
+            return "R", 1.0
+        closed = word + "$"
+        grade = max((self.stems.get(closed[:n], 0.0) for n in self.lengths), default=0.0)
+        return ("I", grade) if grade > 0 else ("O", 1.0)
+
+    def tapes(self, text: str | None) -> Iterator[list[tuple[str, float]]]:
         """The marks of each clause of a whole text that may hold an insult or threat; the automaton skips the others."""
         low = (text or "").lower()
         words, done = self._find(), -1
@@ -221,17 +217,21 @@ class Grammar:
             done = ends.start() if ends else len(low)
             yield [self.mark(w) for w in WORD.findall(low, left, done)]
 
-    def matches(self, text: str | None) -> Iterator[tuple[float, tuple[str, ...]]]:
-        """Weight and channels of each matched clause."""
+    def matches(self, text: str | None) -> Iterator[tuple[float, list[tuple[str, float]]]]:
+        """Weight of each matched clause, and its channels with their grades."""
         for tape in self.tapes(text):
-            weight, written = best(self.clauses, tape)
-            if found := tuple(x for x in written if x != "."):
+            marks, grades = zip(*tape, strict=True) if tape else ((), ())
+            weight, written = best(self.clauses, marks, grades)
+            if found := [(x, g) for x, g in zip(written, grades, strict=True) if x != "."]:
                 yield weight, found
 
     def channels(self, text: str | None) -> np.ndarray:
-        """How often each channel fires, up to ``SATURATE``."""
-        tally = Counter(x for _, found in self.matches(text) for x in found)
-        return np.minimum([tally[c] for c in CHANNELS], SATURATE)
+        """The sum of grades in each channel, up to ``SATURATE``."""
+        out = dict.fromkeys(CHANNELS, 0.0)
+        for _, found in self.matches(text):
+            for name, grade in found:
+                out[name] += grade
+        return np.minimum(list(out.values()), SATURATE)
 
     def score(self, text: str | None) -> float:
         total = sum(weight for weight, _ in self.matches(text))
@@ -253,10 +253,10 @@ def _logistic(x: np.ndarray, y: np.ndarray, prior: np.ndarray, ridge: float = 1e
     return w[:-1], float(w[-1])
 
 
-def bounded(weights: np.ndarray, bias: float) -> list[float]:
-    """Weights under which a text without marks, or with one insult that is not aimed, stays below the threshold."""
-    most = math.log(THRESHOLD / (1 - THRESHOLD)) - 0.05 - bias
-    return [float(min(w, max(most, 0.0)) if c in ALONE else w) for c, w in zip(CHANNELS, weights, strict=True)]
+def bounded(weights: np.ndarray, bias: float, grade: float) -> list[float]:
+    """Weights under which one insult that is not aimed, of the highest ``grade``, stays below the threshold."""
+    most = max((math.log(THRESHOLD / (1 - THRESHOLD)) - 0.05 - bias) / max(grade, 1e-9), 0.0)
+    return [float(min(w, most) if c in ALONE else w) for c, w in zip(CHANNELS, weights, strict=True)]
 
 
 def held_out(id_col: str = "doc_id"):
@@ -357,7 +357,7 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> Grammar
     drop_written(once)
     x, y = np.array([r["x"] for r in rows]), np.array([r["toxic"] for r in rows], float)
     weights, bias = _logistic(x, y, np.array(list(PRIOR.values())))
-    return Grammar(grammar.stems, bounded(weights, bias), bias)
+    return Grammar(grammar.stems, bounded(weights, bias, max(grammar.stems.values(), default=1.0)), bias)
 
 
 def scored(docs: DataFrame, grammar: Grammar) -> DataFrame:

@@ -9,7 +9,7 @@ states from which no final state can be reached are dropped.
 from __future__ import annotations
 
 from collections import defaultdict
-from collections.abc import Hashable, Iterable
+from collections.abc import Hashable, Iterable, Sequence
 from dataclasses import dataclass
 
 
@@ -64,16 +64,20 @@ def compose(a: Transducer, b: Transducer) -> Transducer:
     return machine(start, arcs, [s for s in seen if s[0] in a.final and s[1] in b.final])
 
 
-def best(m: Transducer, tape: Iterable[str]) -> tuple[float, tuple[str, ...]] | None:
-    """Weight and written symbols of the heaviest accepting path, None without one; of equal paths the one that writes the least tape."""
+def best(m: Transducer, tape: Sequence[str], grades: Sequence[float] | None = None) -> tuple[float, tuple[str, ...]] | None:
+    """Weight and written symbols of the heaviest accepting path, None without one; of equal paths the one whose tape sorts first.
+
+    With ``grades`` the weight of the arc that reads a symbol is multiplied by the symbol's grade.
+    """
     front: dict[int, tuple[float, tuple]] = {m.start: (0.0, ())}
-    for x in tape:
+    for k, x in enumerate(tape):
+        grade = 1.0 if grades is None else grades[k]
         ahead: dict[int, tuple[float, tuple]] = {}
         for s, (w, written) in front.items():
             for y, v, t in m.arcs.get((s, x), ()):
-                held = ahead.get(t)
-                if held is None or (w + v, ) > held[:1] or (w + v == held[0] and (*_flat(written), y) < _flat(held[1])):
-                    ahead[t] = (w + v, (written, y))
+                new, held = w + v * grade, ahead.get(t)
+                if held is None or new > held[0] or (new == held[0] and (*_flat(written), y) < _flat(held[1])):
+                    ahead[t] = (new, (written, y))
         front = ahead
     ends = [(w, _flat(written)) for s, (w, written) in front.items() if s in m.final]
     return min(ends, key=lambda x: (-x[0], x[1])) if ends else None
