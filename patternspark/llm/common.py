@@ -17,12 +17,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where none is set (tests)."""
+    """The folder that driver and executors share. Where none is set a temporary one serves local sessions; on a cluster that is an error."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         jsc = spark.sparkContext._jsc.sc()
         held = jsc.getCheckpointDir()
         if not held.isDefined():
+            if not jsc.isLocal():
+                raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="patternspark-"))
             held = jsc.getCheckpointDir()
         found = held.get()
@@ -41,7 +43,7 @@ def written(df: DataFrame, kind: str, sort: list[str] | None = None) -> DataFram
 
 
 def drop_written(df: DataFrame) -> None:
-    """Delete the files behind a frame that ``written`` returned."""
+    """Delete the files behind a frame that ``written`` returned; nothing may read it afterwards."""
     spark = df.sparkSession
     jvm = spark.sparkContext._jvm
     for f in {x.rsplit("/", 1)[0] for x in df.inputFiles()}:
@@ -49,11 +51,6 @@ def drop_written(df: DataFrame) -> None:
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
-def small_enough(n_rows: int, bytes_per_row: int, limit_mb: int = 64) -> bool:
-    """The check in front of every broadcast."""
-    return n_rows * bytes_per_row <= limit_mb * 2**20
-
-
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 

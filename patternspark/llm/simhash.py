@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from patternspark.llm.common import partitions, shielded, written
+from patternspark.llm.common import drop_written, partitions, shielded, written
 from patternspark.llm.components import components
 
 SEED = 42
@@ -66,14 +66,14 @@ def text_fingerprint(text: bytes | None, shingle: int = SHINGLE) -> int:
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, fp (the 64 bits as a signed long) for whole texts."""
+    """doc_id, mark (a hash of the text), fp (the 64 bits as a signed long) for whole texts."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             fps = np.array([text_fingerprint(t) for t in batch["text"]], np.uint64)
-            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "fp": fps.view(np.int64)})
+            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "mark": batch["mark"], "fp": fps.view(np.int64)})
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text")).mapInPandas(run, "doc_id long, fp long")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text_col).alias("mark"), F.col(text_col).cast("binary").alias("text")).mapInPandas(run, "doc_id long, mark long, fp long")
 
 
 def _mask(bits: range) -> int:
@@ -170,21 +170,47 @@ def links(fps: DataFrame) -> DataFrame:
     return words.repartition(tasks, F.col("block"), F.expr(outside)).mapInArrow(_meet, "a long, b long")
 
 
+def _classes(fps: DataFrame) -> DataFrame:
+    """fp, n (rows), low (smallest doc_id and its mark), root (a fingerprint that names the component); written."""
+    own = fps.groupBy("fp").agg(F.count(F.lit(1)).alias("n"), F.min(F.when(F.col("doc_id").isNotNull(), F.struct("doc_id", "mark"))).alias("low"))
+    roots = components(links(fps))
+    return written(own.join(roots, own["fp"] == roots["node"], "left").select("fp", "n", "low", F.coalesce("root", "fp").alias("root")), "classes")
+
+
 def near_copies(docs: DataFrame) -> DataFrame:
     """doc_id, fingerprint, component_id (smallest doc_id reachable over links of at most 3 bits)."""
-    fps = written(fingerprints(docs), "fingerprints")
-    roots = components(links(fps))
-    classes = fps.groupBy("fp").agg(F.min("doc_id").alias("low"))
-    classes = written(classes.join(roots, classes["fp"] == roots["node"], "left").select("fp", "low", F.coalesce("root", "fp").alias("root")), "classes")
-    lows = written(classes.groupBy("root").agg(F.min("low").alias("component_id")), "lows")
-    named = written(classes.join(lows, "root").select("fp", "component_id"), "named")
-    return fps.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    spark = docs.sparkSession
+    fps = written(fingerprints(docs).drop("mark"), "fingerprints")
+    classes = _classes(fps.withColumn("mark", F.lit(0)))
+    lows = classes.groupBy("root").agg(F.min("low")["doc_id"].alias("component_id"))
+    named = written(classes.join(lows, "root").select("fp", "n", "component_id"), "named")
+    drop_written(classes)
+    # Rows of a frequent fingerprint do not travel: of those that more than this many rows share there are at most 4 a task.
+    many = max(1000, fps.count() // (4 * partitions(spark)))
+    frequent = F.broadcast(named.where(F.col("n") > many).select(F.col("fp").alias("_fp"), F.col("component_id").alias("_id"), F.lit(True).alias("_hot")))
+    marked = fps.join(frequent, F.col("fp") == F.col("_fp"), "left")
+    hot = marked.where("_hot").select("doc_id", "fp", F.col("_id").alias("component_id"))
+    rest = marked.where("_hot IS NULL").select("doc_id", "fp").join(named.where(F.col("n") <= many).drop("n"), "fp").select("doc_id", "fp", "component_id")
+    return hot.unionByName(rest).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """One document of each component, that of the smallest id, with all columns.
+    """One document of each component, that of the smallest id (of the smallest text hash, if that id has several texts), with all columns.
 
-    Repeated rows of one document leave one row; rows with a null id stay, since no decision can name them.
+    Rows that repeat the id and text of the document that stays leave one row; rows with a null id stay, since no decision can name them.
     """
-    gone = near_copies(docs).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone"))
-    return shielded(docs, lambda d: d.join(gone, F.col("doc_id") == F.col("_gone"), "left_anti").dropDuplicates(["doc_id", "text"]))
+    fps = written(fingerprints(docs), "fingerprints")
+    classes = _classes(fps)
+    stay = written(classes.groupBy("root").agg(F.min("low").alias("low")).where("low IS NOT NULL").select(F.col("low.doc_id").alias("_stay"), F.col("low.mark").alias("_mark")), "stay")
+    repeated = written(fps.where("doc_id IS NOT NULL").groupBy("doc_id", "mark").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("doc_id").alias("_twice"), F.col("mark").alias("_mark")), "repeated")
+    some = bool(repeated.limit(1).collect())
+    drop_written(classes)
+
+    def kept(d: DataFrame) -> DataFrame:
+        named = d.where("doc_id IS NOT NULL").join(stay, (F.col("doc_id") == F.col("_stay")) & (F.xxhash64("text") == F.col("_mark")), "left_semi")
+        if some:
+            twice = (F.col("doc_id") == F.col("_twice")) & (F.xxhash64("text") == F.col("_mark"))
+            named = named.join(repeated, twice, "left_anti").unionByName(named.join(repeated, twice, "left_semi").dropDuplicates(["doc_id", "text"]))
+        return named.unionByName(d.where("doc_id IS NULL"))
+
+    return shielded(docs, kept)
