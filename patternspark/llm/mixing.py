@@ -12,6 +12,9 @@ document id, so it repeats and needs no state.
 Rounds go on until every marginal is within ``TOLERANCE`` of its target, for ``ROUNDS``
 rounds at most; where targets contradict the empty cells, the largest gap left is logged.
 
+A document's topic is its column ``topic``, where the table has one, else its surface form
+(``topic_of``). Totals over all cells are single numbers on the driver; no window covers all cells.
+
 The cell table has at most (values of source) x (values of language) x (topics)
 rows, whatever the number of documents; it is joined back through a plain join.
 
@@ -20,7 +23,7 @@ a hot source is cut back and the rest is raised. Targets of values with no token
 are ignored and the others normalised.
 
 Defined results: nulls of source, language are a value of their own; null and
-blank texts weigh 0 tokens, have the topic "empty" and the rate 0, so they are never
+blank texts weigh 0 tokens and have the rate 0 (their surface form is "empty"), so they are never
 drawn and the sample holds none; repeated rows are drawn alike; a null id is drawn as one document; an empty table gives an empty result.
 """
 
@@ -31,7 +34,7 @@ import logging
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from patternspark.llm.common import shielded, written
+from patternspark.llm.common import drop_written, shielded, written
 
 ROUNDS = 60
 TOLERANCE = 1e-4
@@ -63,20 +66,25 @@ def cells_of(docs: DataFrame) -> DataFrame:
     return docs.groupBy(*DIMENSIONS).agg(F.sum("_tokens").alias("tokens"))
 
 
+def _total(df: DataFrame, column: str) -> float:
+    return float(df.agg(F.sum(column)).first()[0] or 0.0)
+
+
 def default_targets(cells: DataFrame, dimension: str, temper: float = TEMPER) -> DataFrame:
     """(value, target share) of one dimension."""
     sums = cells.groupBy(dimension).agg(F.sum("tokens").alias("t")).where("t > 0").withColumn("p", F.pow("t", F.lit(temper)))
-    return sums.select(dimension, (F.col("p") / F.sum("p").over(Window.partitionBy())).alias("share"))
+    return sums.select(dimension, (F.col("p") / F.lit(_total(sums, "p") or 1.0)).alias("share"))
 
 
 def largest_gap(cells: DataFrame) -> float:
     """The largest difference of a marginal share of ``weight`` from its target (columns ``<dimension>_t``)."""
-    gaps = []
+    out = 0.0
     for d in DIMENSIONS:
         sums = cells.groupBy(d).agg(F.sum("weight").alias("w"), F.first(f"{d}_t").alias("t"))
-        every = Window.partitionBy()
-        gaps.append(sums.select(F.abs(F.col("w") / F.sum("w").over(every) - F.col("t") / F.sum("t").over(every)).alias("gap")))
-    return gaps[0].unionAll(gaps[1]).unionAll(gaps[2]).agg(F.max("gap")).first()[0] or 0.0
+        weight, target = sums.agg(F.sum("w"), F.sum("t")).first()
+        if weight and target:
+            out = max(out, sums.agg(F.max(F.abs(F.col("w") / weight - F.col("t") / target))).first()[0])
+    return out
 
 
 def rake(cells: DataFrame, targets: dict[str, DataFrame] | None = None, rounds: int = ROUNDS, temper: float = TEMPER, per_write: int = 4, tolerance: float = TOLERANCE) -> DataFrame:
@@ -86,40 +94,44 @@ def rake(cells: DataFrame, targets: dict[str, DataFrame] | None = None, rounds:
         own = (targets or {}).get(d)
         share = own.select(F.col(d).alias("_value"), F.col("share").alias(f"{d}_t")) if own is not None else default_targets(cells, d, temper).select(F.col(d).alias("_value"), F.col("share").alias(f"{d}_t"))
         now = now.join(share, now[d].eqNullSafe(share["_value"]), "inner").drop("_value")
-    now = written(now.withColumn("weight", F.col("tokens") / F.sum("tokens").over(Window.partitionBy())), "cells")
+    now = written(now, "cells")
+    now = now.withColumn("weight", F.col("tokens") / F.lit(_total(now, "tokens") or 1.0))
     gap = 0.0
     for k in range(rounds):
         for d in DIMENSIONS:
             now = now.withColumn("weight", F.col("weight") * F.col(f"{d}_t") / F.sum("weight").over(Window.partitionBy(d)))
         if (k + 1) % per_write == 0 or k + 1 == rounds:
-            now = written(now, "cells")
+            now, old = written(now, "cells"), now
+            drop_written(old)
             gap = largest_gap(now)
             if gap <= tolerance:
                 break
     if gap > tolerance:
         logging.getLogger(__name__).warning("mixing: after %d rounds a marginal share is still %.6f off its target", rounds, gap)
-    return now.select(*DIMENSIONS, "tokens", (F.col("weight") / F.sum("weight").over(Window.partitionBy())).alias("weight"))
+    return now.select(*DIMENSIONS, "tokens", (F.col("weight") / F.lit(_total(now, "weight") or 1.0)).alias("weight"))
 
 
 def rates(raked: DataFrame, keep: float = KEEP) -> DataFrame:
     """The sampling probability of each cell: weight over tokens times one factor, at most 1, so that ``keep`` of the tokens is expected.
 
-    If the cells of the highest ratios are drawn whole, the others share the rest of the volume by weight. The kept tokens are
-    the least of these bounds over all numbers of whole cells, so the factor is the largest of those the bounds ask for.
+    Cells whose product would pass 1 are drawn whole, the others share the rest of the volume by weight. The kept tokens rise
+    with the factor along a concave line of pieces, so Newton steps from below meet it after finitely many.
     """
     if not 0 <= keep <= 1:
         raise ValueError("keep is a share of the tokens, from 0 to 1")
-    out = raked.withColumn("ratio", F.col("weight") / F.col("tokens"))
-    falling = Window.orderBy(F.desc("ratio"), *DIMENSIONS)
-    whole = F.coalesce(F.sum("tokens").over(falling.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0))
-    others = F.sum("weight").over(falling.rowsBetween(0, Window.unboundedFollowing))
-    volume = F.lit(float(keep)) * F.sum("tokens").over(Window.partitionBy())
-    asked = out.withColumns({"_rest": volume - whole, "_others": others}).withColumn("_factor", F.when(F.col("_others") > 0, F.col("_rest") / F.col("_others")))
-    return asked.select(*DIMENSIONS, F.least(F.lit(1.0), F.col("ratio") * F.max("_factor").over(Window.partitionBy())).alias("rate"))
+    volume, factor, before = keep * _total(raked, "tokens"), 0.0, -1
+    while True:
+        full = F.col("tokens") <= F.col("weight") * factor
+        whole, tokens, weight = raked.agg(F.count_if(full), F.sum(F.when(full, F.col("tokens"))), F.sum(F.when(~full, F.col("weight")))).first()
+        if whole == before or not weight:
+            break
+        before, factor = whole, (volume - (tokens or 0.0)) / weight
+    return raked.select(*DIMENSIONS, F.least(F.lit(1.0), F.col("weight") / F.col("tokens") * factor).alias("rate"))
 
 
 def described(docs: DataFrame) -> DataFrame:
-    return docs.withColumns({"_source": F.col("source"), "_lang": F.col("lang"), "_topic": topic_of(F.col("text")), "_tokens": token_weight(F.col("text"))})
+    topic = F.col("topic").cast("string") if "topic" in docs.columns else topic_of(F.col("text"))
+    return docs.withColumns({"_source": F.col("source"), "_lang": F.col("lang"), "_topic": topic, "_tokens": token_weight(F.col("text"))})
 
 
 def draw(doc_id: Column) -> Column:
@@ -127,9 +139,9 @@ def draw(doc_id: Column) -> Column:
     return (F.shiftrightunsigned(F.xxhash64(F.lit(SEED), F.coalesce(doc_id.cast("long"), F.lit(-1))), 11).cast("double") + 0.5) / float(1 << 53)
 
 
-def plan(docs: DataFrame, targets: dict[str, DataFrame] | None = None, keep: float = KEEP, rounds: int = ROUNDS) -> tuple[DataFrame, DataFrame]:
-    """The raked cells and their rates, both written."""
-    cells = written(cells_of(described(docs).select(*DIMENSIONS, "_tokens")), "cells")
+def plan(described_docs: DataFrame, targets: dict[str, DataFrame] | None = None, keep: float = KEEP, rounds: int = ROUNDS) -> tuple[DataFrame, DataFrame]:
+    """The raked cells and their rates, both written, of documents with ``DIMENSIONS`` and ``_tokens``."""
+    cells = written(cells_of(described_docs.select(*DIMENSIONS, "_tokens")), "cells")
     raked = written(rake(cells, targets, rounds), "raked")
     return raked, written(rates(raked, keep), "rates")
 
@@ -143,12 +155,18 @@ def _with_rate(described_docs: DataFrame, found: DataFrame) -> DataFrame:
 
 def sampled(docs: DataFrame, targets: dict[str, DataFrame] | None = None, keep: float = KEEP) -> DataFrame:
     """The documents drawn, with all their columns."""
-    _, found = plan(docs, targets, keep)
-    return shielded(docs, lambda d: _with_rate(described(d), found).where(draw(F.col("doc_id")) < F.col("_rate")).drop(*DIMENSIONS, "_tokens", "_rate"))
+
+    def drawn(d: DataFrame) -> DataFrame:
+        own = described(d)
+        _, found = plan(own, targets, keep)
+        return _with_rate(own, found).where(draw(F.col("doc_id")) < F.col("_rate")).drop(*DIMENSIONS, "_tokens", "_rate")
+
+    return shielded(docs, drawn, ("doc_id", "text", "lang", "source", "topic"))
 
 
 def report(docs: DataFrame) -> DataFrame:
-    """doc_id, tokens, topic, rate, kept for every row."""
-    _, found = plan(docs)
-    ids = described(docs.select("doc_id", "source", "lang", "text")).drop("text")
-    return _with_rate(ids, found).select("doc_id", F.col("_tokens").cast("long").alias("tokens"), F.col("_topic").alias("topic"), F.round("_rate", 6).alias("rate"), (draw(F.col("doc_id")) < F.col("_rate")).alias("kept"))
+    """doc_id, tokens, topic, rate, kept for every row; the texts are read once."""
+    wanted = [c for c in ("doc_id", "source", "lang", "text", "topic") if c in docs.columns]
+    own = written(described(docs.select(*wanted)).select("doc_id", *DIMENSIONS, "_tokens"), "described")
+    _, found = plan(own)
+    return _with_rate(own, found).select("doc_id", F.col("_tokens").cast("long").alias("tokens"), F.col("_topic").alias("topic"), F.round("_rate", 6).alias("rate"), (draw(F.col("doc_id")) < F.col("_rate")).alias("kept"))
