@@ -12,8 +12,8 @@ side channel): ``shard`` orders the files, ``block`` the rows in a shard, and
 documents ascend by id through both.
 
 Defined results: null and empty texts give a document of the end id alone; rows
-with a null id come first; repeated ids keep all their rows, in no fixed order
-among equals; an empty table writes no block and reads back empty.
+with a null id come first; repeated ids keep all their rows, in the order they are
+read; an empty table writes no block and reads back empty.
 """
 
 from __future__ import annotations
@@ -35,6 +35,8 @@ from patternspark.llm.common import columns_of, partitions, scratch
 COUNTS = np.array([0, 60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2, 1, 0])
 WIDTHS = np.array([0, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30, 60, 0])
 BLOCK_WORDS = 1 << 16
+SHARD_ROWS, SHARD_BYTES = 50_000, 64 << 20
+FIRST = -(1 << 63)  # where rows without an id sort
 _BITS = np.array([max(1, x.bit_length()) for x in range(1 << 16)], np.uint8)
 
 
@@ -165,8 +167,16 @@ def library_encoder(path: str) -> TextEncoder:
     return _HELD[path]
 
 
-def token_words(docs: DataFrame, vocabulary: str, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_ids, words (binary) for every whole text, the end id included."""
+def token_words(docs: DataFrame, vocabulary: str, end_id: int = 0, cuts: tuple[np.ndarray, np.ndarray] | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, n_ids, words (binary), shard, row for every whole text, the end id included; ``row`` numbers the rows as read."""
+    cut_ids, cut_rows = cuts if cuts is not None else (np.empty(0, np.int64), np.empty(0, np.int64))
+
+    def shard_of(ids: np.ndarray, rows: np.ndarray) -> np.ndarray:
+        """The number of cuts at or before each (id, row)."""
+        low, high = np.searchsorted(cut_ids, ids, "left"), np.searchsorted(cut_ids, ids, "right")
+        for k in np.flatnonzero(high > low):
+            low[k] += np.searchsorted(cut_rows[low[k] : high[k]], rows[k], "right")
+        return low
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         engine, end = library_encoder(vocabulary), np.array([end_id], "<u4").tobytes()
@@ -176,25 +186,37 @@ def token_words(docs: DataFrame, vocabulary: str, end_id: int = 0, id_col: str =
                 n_ids = [len(x) // 4 for x in ids]
                 words, sizes = encode_runs(np.frombuffer(b"".join(ids), "<u4"), np.array(n_ids))
                 cut = np.split(words, np.cumsum(sizes)[:-1])
-                yield pd.DataFrame({"doc_id": part[id_col].astype("Int64"), "n_ids": n_ids, "words": [w.tobytes() for w in cut]})
+                doc, row = part[id_col].astype("Int64"), part["row"].to_numpy(np.int64)
+                yield pd.DataFrame({"doc_id": doc, "n_ids": n_ids, "words": [w.tobytes() for w in cut], "shard": shard_of(doc.fillna(FIRST).to_numpy(np.int64), row).astype(np.int32), "row": row})
+
+    return columns_of(docs, id_col, text_col).withColumn("row", F.monotonically_increasing_id()).mapInPandas(run, "doc_id long, n_ids long, words binary, shard int, row long")
+
+
+def shard_cuts(docs: DataFrame, shards: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first (id, row) of every shard but the first: Spark's own range partitioning of the ids alone.
+
+    The row splits ids that very many rows repeat. Cuts only place rows; any cuts give files in ascending order.
+    """
+    ids = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(FIRST)).alias("doc_id"), F.monotonically_increasing_id().alias("row"))
+    firsts = ids.repartitionByRange(shards, "doc_id", "row").groupBy(F.spark_partition_id()).agg(F.min(F.struct("doc_id", "row")).alias("first")).collect()
+    found = sorted((r["first"]["doc_id"], r["first"]["row"]) for r in firsts)[1:]
+    return np.array([d for d, _ in found], np.int64), np.array([r for _, r in found], np.int64)
+
 
-    return columns_of(docs, id_col, text_col).mapInPandas(run, "doc_id long, n_ids long, words binary")
+def shard_count(docs: DataFrame) -> int:
+    """Shards by rows and by the size of the input as the optimizer knows it: about ``SHARD_ROWS`` rows or ``SHARD_BYTES`` stored bytes each."""
+    size = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    by_size = -(-size // SHARD_BYTES) if size < 1 << 60 else 1
+    return max(2 * partitions(docs.sparkSession), -(-docs.count() // SHARD_ROWS), by_size)
 
 
 def write_files(docs: DataFrame, path: str, vocabulary: str, end_id: int = 0, shards: int | None = None) -> None:
     """Encode and write blocks in ascending document order.
 
-    Shard bounds are quantiles of the ids, read from that column alone; packed words, not texts, are shuffled.
+    Shards are ranges of ids, cut on that column alone; packed words, not texts, are shuffled, each shard to a task of its own.
     """
-    spark = docs.sparkSession
-    shards = shards or max(1, 2 * partitions(spark))
-    ids = docs.select(F.col("doc_id").cast("long").alias("doc_id"))
-    cuts = ids.agg(F.percentile_approx("doc_id", [k / shards for k in range(1, shards)] or [0.5], 20 * shards)).first()[0] or []
-    cuts = sorted(set(cuts))
-    place = F.lit(0)
-    if cuts:
-        place = F.coalesce(F.expr(f"CAST(size(filter(array({', '.join(f'{c}L' for c in cuts)}), c -> c < doc_id)) AS INT)"), F.lit(0))
-    packed = token_words(docs, vocabulary, end_id).withColumn("shard", place)
+    cuts = shard_cuts(docs, shards or shard_count(docs))
+    packed = token_words(docs, vocabulary, end_id, cuts)
 
     def blocks(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         shard, block, rows, size = None, 0, [], 0
@@ -214,8 +236,8 @@ def write_files(docs: DataFrame, path: str, vocabulary: str, end_id: int = 0, sh
         if rows:
             yield out()
 
-    ordered = packed.repartition(max(partitions(spark), 1), "shard").sortWithinPartitions("shard", F.col("doc_id").asc_nulls_first())
-    ordered.mapInPandas(blocks, "shard int, block int, doc_ids array<long>, n_ids array<long>, n_words array<long>, words binary").write.mode("overwrite").option("compression", "none").parquet(path)
+    ordered = packed.repartitionById(len(cuts[0]) + 1, "shard").sortWithinPartitions("shard", F.col("doc_id").asc_nulls_first(), "row")
+    ordered.drop("row").mapInPandas(blocks, "shard int, block int, doc_ids array<long>, n_ids array<long>, n_words array<long>, words binary").write.mode("overwrite").option("compression", "none").parquet(path)
 
 
 def read_files(spark: SparkSession, path: str) -> DataFrame:
