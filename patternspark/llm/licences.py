@@ -153,7 +153,7 @@ class Scanner:
                 around = -(-s // block) + (block > 1)
                 low = np.minimum.reduceat(mixed, np.arange(0, len(shingles), block)) if block > 1 else mixed
                 window = low.copy()
-                for k in range(1, around):
+                for k in range(1, min(around, len(low))):
                     np.minimum(window[: len(low) - k], low[k:], out=window[: len(low) - k])
                 # A text's band meets a template's in few windows: compare with each template's minimum.
                 hit = np.flatnonzero(np.isin(window, keys)) if len(keys) > 2 else np.flatnonzero(np.logical_or.reduce([window == key for key in keys]))
