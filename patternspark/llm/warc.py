@@ -50,7 +50,6 @@ _HREF = re.compile(r"\bhref\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 _CHARREF = re.compile(r"&#(?:[0-9]{8,}|[xX][0-9a-fA-F]{8,});?")
 _LOWER = {c: c + 32 for c in range(65, 91)}
 _BLANKS = re.compile(r"[^\S\n]+")
-_LINES = re.compile(r"\s*\n\s*")
 _LINE_END = re.compile(r"[\r\n]+")
 
 
@@ -132,7 +131,9 @@ def read_page(page: str) -> Page:
     Comments and hidden elements without an end hide nothing but their own tag, a tag without an end is text. A search that
     fails is not made again, so every character is looked at a bounded number of times.
     """
-    low = page.translate(_LOWER)
+    low = page.lower()
+    if len(low) != len(page):
+        low = page.translate(_LOWER)
     last_tag, last_comment = page.rfind(">"), page.rfind("-->")
     ended: dict[str, int] = {}
     out: list[str] = []
@@ -174,7 +175,8 @@ def read_page(page: str) -> Page:
         elif opens and name == "html" and lang is None and (own := _LANG.search(page, lt, end)):
             lang = own[1]
     out.append(page[at:])
-    return Page(_LINES.sub("\n", _BLANKS.sub(" ", unescaped("".join(out)))).strip(), title, lang, list(links))
+    lines = (" ".join(x.split()) for x in unescaped("".join(out)).split("\n"))
+    return Page("\n".join(x for x in lines if x), title, lang, list(links))
 
 
 def visible_text(page: str) -> str:
@@ -196,7 +198,7 @@ def derive(source: Record) -> tuple[Record, Record] | None:
     lines += [f"title: {page.title}"] if page.title is not None else []
     lines += [f"language: {page.lang}"] if page.lang else []
     lines += [f"conversion: {text_id}", *(f"outlink: {x}" for x in page.links)]
-    about = "\r\n".join(_LINE_END.sub(" ", x) for x in lines).encode("utf-8", "replace") + b"\r\n"
+    about = "\r\n".join(_LINE_END.sub(" ", x) if "\n" in x or "\r" in x else x for x in lines).encode("utf-8", "replace") + b"\r\n"
     metadata = Record({"WARC-Type": "metadata", "WARC-Record-ID": meta_id, "WARC-Refers-To": own, **kept, "WARC-Source-Payload-Digest": source_digest, "WARC-Block-Digest": digest(about), "Content-Type": "application/warc-fields"}, about)
     conversion = Record({"WARC-Type": "conversion", "WARC-Record-ID": text_id, "WARC-Refers-To": own, **kept, "WARC-Source-Payload-Digest": source_digest, "WARC-Block-Digest": digest(text), "Content-Type": "text/plain; charset=utf-8"}, text)
     return metadata, conversion
@@ -236,7 +238,7 @@ def write_files(recs: DataFrame, path: str, compression: str = "gzip", file_byte
         held, size = [], 0
         for batch in batches:
             for record in batch["record"]:
-                member = bytes(record) if plain else gzip.compress(record, 6, mtime=0)
+                member = bytes(record) if plain else gzip.compress(record, 3, mtime=0)
                 if held and size + len(member) > file_bytes:
                     yield pd.DataFrame({"file": [b"".join(held)]})
                     held, size = [], 0
@@ -251,16 +253,27 @@ def write_files(recs: DataFrame, path: str, compression: str = "gzip", file_byte
     files.select(value.alias("value")).write.option("lineSep", end).option("encoding", "ISO-8859-1").option("maxRecordsPerFile", 1).text(path)
 
 
-def members(data: bytes) -> Iterator[bytes]:
+def members(data: bytes, chunk: int = 1 << 14) -> Iterator[bytes]:
     """The contents of the gzip members of a file, one at a time; a plain file is one member."""
     if data[:2] != b"\x1f\x8b":
         yield data
         return
-    rest = memoryview(data)
-    while len(rest):
-        unpack = zlib.decompressobj(31)
-        yield unpack.decompress(rest)
-        rest = memoryview(unpack.unused_data)
+    at = 0
+    while at < len(data):
+        # Small chunks: what lies behind a member's end is copied, and belongs to the next one.
+        unpack, parts = zlib.decompressobj(31), []
+        while not unpack.eof and at < len(data):
+            parts.append(unpack.decompress(data[at : at + chunk]))
+            at += chunk
+        if not unpack.eof:
+            return
+        at = min(at, len(data)) - len(unpack.unused_data)
+        yield b"".join(parts)
+
+
+def file_records(data: bytes) -> Iterator[Record]:
+    for member in members(data):
+        yield from parse(member)
 
 
 def read_files(spark: SparkSession, path: str) -> DataFrame:
@@ -271,38 +284,44 @@ def read_files(spark: SparkSession, path: str) -> DataFrame:
             for data in batch["content"]:
                 rows: list[Record] = []
                 size = 0
-                for member in members(bytes(data)):
-                    for r in parse(member):
-                        rows.append(r)
-                        size += len(r.block)
-                        if size > 1 << 20:
-                            yield pd.DataFrame({"headers": [x.headers for x in rows], "block": [x.block for x in rows]})
-                            rows, size = [], 0
+                for r in file_records(bytes(data)):
+                    rows.append(r)
+                    size += len(r.block)
+                    if size > 1 << 20:
+                        yield pd.DataFrame({"headers": [x.headers for x in rows], "block": [x.block for x in rows]})
+                        rows, size = [], 0
                 if rows:
                     yield pd.DataFrame({"headers": [x.headers for x in rows], "block": [x.block for x in rows]})
 
     return spark.read.format("binaryFile").load(path).select("content").mapInPandas(run, "headers map<string,string>, block binary")
 
 
-def derivative_files(pages: DataFrame, path: str, date: str = CRAWL_DATE) -> DataFrame:
-    """Write the metadata and conversion records of all pages as files under ``path``; returns the records read back."""
-    write_files(records(pages, ("metadata", "conversion"), date), path)
-    return read_files(pages.sparkSession, path)
+SUMMARY = "page_id long, response_id string, metadata_id string, conversion_id string, refers_to string, target_uri string, payload_digest string, metadata_digest string, text_digest string, n_outlinks long, text_chars long"
 
 
-SUMMARY = "page_id long, response_id string, metadata_id string, conversion_id string, refers_to string, target_uri string, payload_digest string, metadata_digest string, text_digest string, n_outlinks long, text_chars long"
+def summaries(spark: SparkSession, path: str) -> DataFrame:
+    """A row for each metadata and conversion record of the files: kind, links, digests of the blocks as read, outlinks or characters."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        names = ("kind", "page_id", "refers_to", "id", "target_uri", "payload_digest", "digest", "links", "chars")
+        for batch in batches:
+            for data in batch["content"]:
+                rows = []
+                for r in file_records(bytes(data)):
+                    h, meta = r.headers, r.headers.get("WARC-Type") == "metadata"
+                    page = h.get("X-Page-Id")
+                    rows.append((h.get("WARC-Type"), None if page is None else int(page), h.get("WARC-Refers-To"), h.get("WARC-Record-ID"), h.get("WARC-Target-URI"), h.get("WARC-Source-Payload-Digest"), digest(r.block), r.block.count(b"\r\noutlink: ") if meta else None, None if meta else len(r.block.decode("utf-8", "replace"))))
+                out = pd.DataFrame(rows, columns=names)
+                yield out.assign(**{c: out[c].astype("Int64") for c in ("page_id", "links", "chars")})
+
+    return spark.read.format("binaryFile").load(path).select("content").mapInPandas(run, "kind string, page_id long, refers_to string, id string, target_uri string, payload_digest string, digest string, links long, chars long")
 
 
 def derivatives(pages: DataFrame, date: str = CRAWL_DATE) -> DataFrame:
     """One row a capture, from the files written: ids and links of its records, source digest, digests of the blocks as read."""
-    back = derivative_files(pages, scratch(pages.sparkSession, "warc"), date)
-    head = lambda name: F.element_at("headers", name)
-    outlinks = F.regexp_count(F.col("block").cast("string"), F.lit(r"(?m)^outlink: "))
-    rows = back.select(
-        head("WARC-Type").alias("kind"), head("X-Page-Id").cast("long").alias("page_id"), head("WARC-Refers-To").alias("refers_to"), head("WARC-Record-ID").alias("id"), head("WARC-Target-URI").alias("target_uri"),
-        head("WARC-Source-Payload-Digest").alias("payload_digest"), F.concat(F.lit("sha256:"), F.sha2("block", 256)).alias("digest"),
-        F.when(head("WARC-Type") == "metadata", outlinks).cast("long").alias("links"), F.when(head("WARC-Type") == "conversion", F.length(F.col("block").cast("string"))).cast("long").alias("chars"),
-    )
+    path = scratch(pages.sparkSession, "warc")
+    write_files(records(pages, ("metadata", "conversion"), date), path)
+    rows = summaries(pages.sparkSession, path)
     meta, text = F.col("kind") == "metadata", F.col("kind") == "conversion"
     # Captures that repeat are numbered by their count: each kind occurs as often as the capture does.
     both = rows.groupBy("refers_to").agg(
