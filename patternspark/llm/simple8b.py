@@ -163,7 +163,7 @@ def library_encoder(path: str) -> TextEncoder:
                 out[k] = struct.pack(f"<{len(e.ids)}I", *e.ids)
             return out
 
-        _HELD[path] = TextEncoder(encode_many, 400_000)
+        _HELD[path] = TextEncoder(encode_many, 800_000)
     return _HELD[path]
 
 
