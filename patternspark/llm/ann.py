@@ -1,18 +1,20 @@
 """Exact nearest neighbours by a block matrix join of int8 products.
 
 Vectors of one length are dealt to blocks by a hash of their id and packed, block by
-block, into one row of int8 codes with a scale, a norm and the norm of the rounding
-error each; their doubles stay where they are. Every query block meets every candidate
-block, ``span`` blocks a task. The int8 product of a tile gives every inner product up
-to a bound that follows from the rounding of both vectors:
+block, into one row of int8 codes, with a scale, a norm and the norm of the rounding
+error each; a second int8 code holds the rounding error itself. The doubles stay where
+they are. Every query block meets every candidate block, ``span`` blocks a task. The int8
+product of a tile gives every inner product up to a bound that follows from the
+rounding of both vectors:
 
     |q.x - q'.x'| <= |q| |x - x'| + |q - q'| |x'|
 
-A task keeps, over its tiles, the k best lower bounds of each query; pairs whose upper
-bound lies below the k-th of them cannot be among the k best. The survivors of all
-tasks are pruned once more by the k best lower bounds of the query, a heap for each
-query; only for what is left the doubles are fetched, the inner products computed and
-the k best taken by a heap. The bound is rigorous, so the result is exact, ties included.
+Pairs whose upper bound lies below the k-th best lower bound of the query cannot be
+among its k best. Those that pass are bounded again with the second codes, some
+hundred times closer, and a task keeps only what passes then, block after block. The survivors
+of all tasks are pruned once more by the k best lower bounds of the query, a heap for
+each query; only for what is left the doubles are fetched, the inner products computed
+and the k best taken by a heap. The bounds are rigorous, so the result is exact, ties included.
 
 Of equal vectors only the k + 1 smallest ids can be among the k best of any query
 (ties go to the smaller id, and one may be the query itself), so no more are packed:
@@ -42,8 +44,9 @@ from patternspark.llm.common import partitions, usable_vector, written
 
 K = 20
 BLOCK = 4096
+ASKED = 256  # queries of the smallest query block
 SPAN_BYTES = 32 << 20
-PACKED = "dim int, block int, rows binary, ids binary, codes binary, scales binary, norms binary, slack binary"
+PACKED = "dim int, block int, rows binary, ids binary, norms binary, codes binary, scales binary, slack binary, fine binary, fine_scales binary, fine_slack binary"
 TINY = 1e-290  # keeps scales of denormal vectors away from zero
 
 
@@ -60,12 +63,14 @@ def quantise(m: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 def packed(vectors: DataFrame, count: str) -> DataFrame:
-    """Rows of about ``BLOCK`` vectors each; the hash of the row deals them evenly over the ``count`` blocks of their length."""
+    """One row a block; the hash of the row deals the vectors of a length evenly over its ``count`` blocks."""
 
     def pack(pdf: pd.DataFrame) -> pd.DataFrame:
         m = np.stack(pdf["v"].to_numpy())
         codes, scale, slack = quantise(m)
-        return pd.DataFrame({"dim": [m.shape[1]], "block": [int(pdf["block"].iloc[0])], "rows": [pdf["row"].to_numpy(np.int64).tobytes()], "ids": [pdf["vec_id"].to_numpy(np.int64).tobytes()], "codes": [codes.tobytes()], "scales": [scale.tobytes()], "norms": [np.linalg.norm(m, axis=1).tobytes()], "slack": [slack.tobytes()]})
+        fine, fine_scale, fine_slack = quantise(m - codes * scale[:, None])
+        parts = {"rows": pdf["row"].to_numpy(np.int64), "ids": pdf["vec_id"].to_numpy(np.int64), "norms": np.linalg.norm(m, axis=1), "codes": codes, "scales": scale, "slack": slack, "fine": fine, "fine_scales": fine_scale, "fine_slack": fine_slack}
+        return pd.DataFrame({"dim": [m.shape[1]], "block": [int(pdf["block"].iloc[0])], **{k: [x.tobytes()] for k, x in parts.items()}})
 
     return vectors.withColumn("block", F.pmod(F.xxhash64("row"), F.col(count)).cast("int")).groupBy("dim", "block").applyInPandas(pack, PACKED)
 
@@ -75,10 +80,15 @@ class Block:
 
     def __init__(self, row: pd.Series):
         self.rows, self.ids = np.frombuffer(row["rows"], np.int64), np.frombuffer(row["ids"], np.int64)
-        # float32 products of codes are exact: 127 * 127 * dim stays below 2**24 for up to 1,040 dimensions; more go in float64.
         dim = int(row["dim"])
-        self.codes = np.frombuffer(row["codes"], np.int8).reshape(-1, dim).astype(np.float32 if dim <= 1000 else np.float64)
-        self.scale, self.norm, self.slack = (np.frombuffer(row[c]) for c in ("scales", "norms", "slack"))
+        self.coarse, self.fine = (np.frombuffer(row[c], np.int8).reshape(-1, dim) for c in ("codes", "fine"))
+        # float32 products of codes are exact: 127 * 127 * dim stays below 2**24 for up to 1,040 dimensions; more go in float64.
+        self.codes = self.coarse.astype(np.float32 if dim <= 1000 else np.float64)
+        self.norm, self.scale, self.slack, self.fine_scale, self.fine_slack = (np.frombuffer(row[c]) for c in ("norms", "scales", "slack", "fine_scales", "fine_slack"))
+
+    def close(self, at: np.ndarray) -> np.ndarray:
+        """The vectors as both codes give them."""
+        return self.coarse[at] * self.scale[at, None] + self.fine[at] * self.fine_scale[at, None]
 
 
 def bounds(q: Block, x: Block, to: slice) -> tuple[np.ndarray, np.ndarray]:
@@ -89,23 +99,35 @@ def bounds(q: Block, x: Block, to: slice) -> tuple[np.ndarray, np.ndarray]:
     return np.where(own, -np.inf, rough - slack), np.where(own, -np.inf, rough + slack)
 
 
+def close_bounds(q: Block, x: Block, at: np.ndarray, col: np.ndarray, step: int = 50_000) -> tuple[np.ndarray, np.ndarray]:
+    """The bounds of single pairs by both codes."""
+    near = np.concatenate([np.einsum("ij,ij->i", q.close(at[k : k + step]), x.close(col[k : k + step])) for k in range(0, len(at), step)]) if len(at) else np.empty(0)
+    slack = q.norm[at] * x.fine_slack[col] + q.fine_slack[at] * (x.norm[col] + x.fine_slack[col]) + 1e-12 * q.norm[at] * x.norm[col]
+    return near - slack, near + slack
+
+
 def survivors(q: Block, blocks: list[Block], k: int) -> pd.DataFrame:
     """q, x, low, high: pairs of row numbers that may be among the k best of their query in these blocks."""
     out = []
     for at in range(0, len(q.ids), 256):
         to = slice(at, min(at + 256, len(q.ids)))
         n = to.stop - at
-        best, held = np.full((n, k), -np.inf), []
+        best = np.full((n, k), -np.inf)
+        held = (np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0), np.empty(0))
         for x in blocks:
             low, high = bounds(q, x, to)
-            # The k best lower bounds so far, of this block and those before.
+            # The k best lower bounds so far and of this block say which pairs are worth the second codes.
             top = np.partition(low, -k, axis=1)[:, -k:] if low.shape[1] > k else low
-            best = np.partition(np.concatenate([best, top], axis=1), -k, axis=1)[:, -k:]
-            row, col = np.nonzero((high >= best.min(1)[:, None]) & (high > -np.inf))
-            held.append((row, x.rows[col], low[row, col], high[row, col]))
-        row, found, low, high = (np.concatenate(c) for c in zip(*held, strict=True))
-        stay = high >= best.min(1)[row]
-        out.append(pd.DataFrame({"q": q.rows[to][row[stay]], "x": found[stay], "low": low[stay], "high": high[stay]}))
+            floor = np.partition(np.concatenate([best, top], axis=1), -k, axis=1)[:, -k]
+            row, col = np.nonzero((high >= floor[:, None]) & (high > -np.inf))
+            low, high = close_bounds(q, x, row + at, col)
+            held = tuple(np.concatenate(c) for c in zip(held, (row, x.rows[col], low, high), strict=True))
+            rows, lows = np.concatenate([np.repeat(np.arange(n), k), row]), np.concatenate([best.ravel(), low])
+            order = np.lexsort((-lows, rows))
+            best = lows[order][np.searchsorted(rows[order], np.arange(n))[:, None] + np.arange(k)]
+            stay = held[3] >= best[:, -1][held[0]]
+            held = tuple(c[stay] for c in held)
+        out.append(pd.DataFrame({"q": q.rows[to][held[0]], "x": held[1], "low": held[2], "high": held[3]}))
     return pd.concat(out, ignore_index=True)
 
 
@@ -114,15 +136,16 @@ def nearest(rows: DataFrame, is_query: str = "vec_id % 20 = 0", k: int = K, bloc
     spark = rows.sparkSession
     vectors = written(usable(rows).distinct().withColumns({"row": F.monotonically_increasing_id(), "dim": F.size("v")}), "vectors")
     queries = vectors.where(is_query)
-    sizes = written(vectors.groupBy("dim").agg(F.count(F.lit(1)).alias("n"), F.count_if(F.expr(is_query)).alias("asked")).where("asked > 0").select("dim", F.ceil(F.col("n") / block).cast("int").alias("blocks"), F.ceil(F.col("asked") / block).cast("int").alias("asks")), "lengths")
+    # Blocks of candidates a task takes, tasks that gives, and blocks of queries so that all cores have some.
+    span = F.greatest(F.lit(1), F.floor(F.lit(SPAN_BYTES) / (F.lit(block) * (2 * F.col("dim") + 56)))).cast("int")
+    asks = F.greatest(F.ceil(F.col("asked") / block), F.least(F.ceil(F.col("asked") / ASKED), F.ceil(F.lit(2 * partitions(spark)) / F.col("spans")))).cast("int")
+    sizes = vectors.groupBy("dim").agg(F.count(F.lit(1)).alias("n"), F.count_if(F.expr(is_query)).alias("asked")).where("asked > 0").withColumn("blocks", F.ceil(F.col("n") / block).cast("int"))
+    sizes = written(sizes.withColumn("span_size", span).withColumn("spans", F.ceil(F.col("blocks") / F.col("span_size")).cast("int")).withColumn("asks", asks).select("dim", "blocks", "span_size", "spans", "asks"), "lengths")
     # One row for each length of vector that occurs.
     lengths = F.broadcast(sizes)
-    tiles = sizes.agg(F.sum(F.col("blocks") * F.col("asks"))).first()[0] or 0
-    per_task = max(1, tiles // (4 * partitions(spark)))
-    span = F.least(F.greatest(F.lit(1), F.floor(F.lit(SPAN_BYTES) / (F.lit(block) * (F.col("dim") + 40)))), F.lit(per_task)).cast("int")
     few = vectors.withColumn("place", F.row_number().over(Window.partitionBy("v").orderBy("vec_id"))).where(F.col("place") <= k + 1).drop("place")
-    cand = packed(few.join(lengths, "dim"), "blocks").join(lengths, "dim").select("*", F.floor(F.col("block") / span).cast("int").alias("span"), F.explode(F.sequence(F.lit(0), F.col("asks") - 1)).alias("ask")).drop("blocks", "asks")
-    ask = packed(queries.join(lengths, "dim"), "asks").join(lengths, "dim").select("*", F.col("block").alias("ask"), F.explode(F.sequence(F.lit(0), F.floor((F.col("blocks") - 1) / span).cast("int"))).alias("span")).drop("blocks", "asks")
+    cand = packed(few.join(lengths, "dim"), "blocks").join(lengths, "dim").select(*(F.col(c.split()[0]) for c in PACKED.split(", ")), F.floor(F.col("block") / F.col("span_size")).cast("int").alias("span"), F.explode(F.sequence(F.lit(0), F.col("asks") - 1)).alias("ask"))
+    ask = packed(queries.join(lengths, "dim"), "asks").join(lengths, "dim").select(*(F.col(c.split()[0]) for c in PACKED.split(", ")), F.col("block").alias("ask"), F.explode(F.sequence(F.lit(0), F.col("spans") - 1)).alias("span"))
 
     def meet(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if len(left) and len(right):
