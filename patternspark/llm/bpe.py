@@ -99,8 +99,9 @@ class TextEncoder:
         holes = [k for k, v in enumerate(found) if v is None]
         new = {flat[k] for k in holes}
         self._learn(new)
+        young = self.young
         for k in holes:
-            found[k] = self.young[flat[k]]
+            found[k] = young[flat[k]]
         out, at = [], 0
         for stop in ends:
             out.append(b"".join(found[at:stop]))

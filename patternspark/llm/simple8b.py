@@ -149,11 +149,18 @@ def library_encoder(path: str) -> TextEncoder:
             if added.lstrip or added.rstrip or added.single_word or added.normalized or added.content.isalpha() or re.search(r"\s", added.content) or added.content[-1:] in ".,":
                 raise ValueError(f"texts cannot be cut around the added token {added.content!r}")
         model, mapped = engine.model, {b: ord(c) for b, c in enumerate(byte_alphabet())}
+        blank, plain = chr(mapped[32]), re.compile(" ?[A-Za-z]+").fullmatch
+        packs = [struct.Struct(f"<{n}I").pack for n in range(256)]
+        tokenize = model.tokenize
 
         def encode_many(pieces: list[str]) -> list[bytes]:
             out: list[bytes | None] = [None] * len(pieces)
             rest = []
             for k, x in enumerate(pieces):
+                if plain(x):
+                    t = [y.id for y in tokenize(blank + x[1:] if x[0] == " " else x)]
+                    out[k] = packs[len(t)](*t) if len(t) < 256 else struct.pack(f"<{len(t)}I", *t)
+                    continue
                 body = x[1:] if x[:1] == " " else x
                 if body.isalpha() and max(body) < "\u0250":
                     out[k] = struct.pack(f"<{len(t)}I", *[y.id for y in t]) if (t := model.tokenize(x.encode().decode("latin-1").translate(mapped))) else b""
