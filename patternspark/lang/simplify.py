@@ -65,16 +65,21 @@ def conjuncts(e: Expr | None) -> list[Expr]:
     return list(dict.fromkeys(_fold(x) for x in out if _fold(x) != Lit(True)))
 
 
+def _type(value: object) -> str:
+    return "number" if isinstance(value, (int, float)) and not isinstance(value, bool) else type(value).__name__
+
+
 def contradictory(parts: list[Expr]) -> bool:
     """True if no row can satisfy all parts: FALSE itself, two values for one property, disjoint labels."""
-    values: dict[Prop, object] = {}
+    values: dict[tuple[Prop, str], object] = {}
     labels: dict[str, set[str]] = {}
     for p in parts:
         if p in (Lit(False), Lit(None)):
             return True
         if isinstance(p, Op) and p.name == "=" and len(p.args) == 2:
             a, b = p.args if isinstance(p.args[0], Prop) else p.args[::-1]
-            if isinstance(a, Prop) and isinstance(b, Lit) and values.setdefault(a, b.value) != b.value:
+            # Values of two types may both be equal to a property: the engine compares '1' with 1 as numbers.
+            if isinstance(a, Prop) and isinstance(b, Lit) and values.setdefault((a, _type(b.value)), b.value) != b.value:
                 return True
         if isinstance(p, HasLabel):
             labels[p.var] = labels.get(p.var, set(p.labels)) & set(p.labels)

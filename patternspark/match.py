@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from patternspark.functions import compile_expr
 from patternspark.functions.expressions import is_aggregate
 from patternspark.lang import parse, simplify
-from patternspark.lang.ast import Return, Var, properties
+from patternspark.lang.ast import Op, Return, Var, properties
 from patternspark.model import BindingSchema, GraphSet, Morphism, PropertyGraph
 from patternspark.operators.join import all_injectivity, bind_join, scope_of
 from patternspark.operators.lower import Lowering, Options
@@ -33,7 +33,7 @@ def _stats(graph: PropertyGraph, qg: QueryGraph):
 def _bindings(graph: PropertyGraph, qg: QueryGraph, rule: Morphism, options: Options) -> tuple[DataFrame, BindingSchema, Plan, Lowering]:
     stats = _stats(graph, qg) if options.stats and options.planner != "textual" else None
     plan = planner_named(options.planner, stats, options.selectivity, options.max_cross_rows).plan(qg, graph.store)
-    low = Lowering(graph, qg, rule, options)
+    low = Lowering(graph, qg, rule, options, stats)
     df, schema = low.run(plan)
     if options.morphism_check == "late":
         for c in all_injectivity(schema, rule):
@@ -43,9 +43,31 @@ def _bindings(graph: PropertyGraph, qg: QueryGraph, rule: Morphism, options: Opt
     return df, schema, plan, low
 
 
+def _need_whole(graph: PropertyGraph, qg: QueryGraph) -> None:
+    """Elements whose ``properties()`` are read need every column of their labels."""
+    store = graph.store
+
+    def asked(e: object) -> set[str]:
+        if not isinstance(e, Op):
+            return set()
+        own = {a.name for a in e.args if isinstance(a, Var)} if e.name == "properties()" else set()
+        return own.union(*(asked(a) for a in e.args))
+
+    for v in set().union(*(asked(e) for e in (*(e for _, e in qg.cross), *(i.expr for i in qg.ret.items), *(e for e, _ in qg.ret.order)))):
+        if v in qg.vertices:
+            columns = store.vertices(qg.vertices[v].labels).columns
+        elif v in qg.edges and not qg.edges[v].hops:
+            columns = store.edges(qg.edges[v].labels).columns
+        else:
+            continue
+        qg.needed.setdefault(v, set()).update(c for c in columns if c not in ("id", "sid", "tid", "label"))
+
+
 def match(graph: PropertyGraph, text: str, rule: Morphism, params: Mapping[str, object], **options) -> MatchResult:
     own = Options(**options)
-    return MatchResult(graph, build(simplify(parse(text)), params, own.max_hops), rule, own)
+    qg = build(simplify(parse(text)), params, own.max_hops)
+    _need_whole(graph, qg)
+    return MatchResult(graph, qg, rule, own)
 
 
 def _whole(graph: PropertyGraph, qg: QueryGraph, rule: Morphism, own: Options) -> tuple[DataFrame, BindingSchema, Plan, Lowering]:

@@ -69,6 +69,8 @@ class Store:
         #: edge label -> labels of its sources, labels of its targets; what is listed needs no endpoint scan
         self.endpoints = {k: (frozenset(s), frozenset(t)) for k, (s, t) in (endpoints or {}).items()}
         self._open: dict[tuple[str, str], DataFrame] = {}
+        #: Statistics kept beside a stored graph, if there are any; a graph over the store then counts nothing.
+        self.statistics = None
         self.asked: list[tuple[str, str]] = []
 
     @property
@@ -160,7 +162,7 @@ class PropertyGraph:
 
     def __init__(self, store: Store, head_id: int = 0, label: str = "Graph", props: Mapping[str, str] | None = None):
         self.store, self.head_id, self.label, self.props = store, head_id, label, dict(props or {})
-        self._stats = None
+        self._stats = store.statistics
 
     @property
     def head(self) -> DataFrame:

@@ -4,7 +4,10 @@ A frontier row carries the bound columns, the vertex reached and the ids passed.
 Strategies give the same rows:
 
 * unroll - all hops in one lazy plan, a union over lengths;
-* loop - the frontier is written after each hop and the loop ends when it is empty;
+* chain - all hops in one lazy plan without a union: a row is copied into one that is done and one that walks on, and outer
+  joins carry both, so no hop is computed twice and no job runs;
+* loop - the frontier is written after some hops and the loop ends when it is empty; properties of the bound elements stay
+  behind and are joined to the finished paths;
 * recursive - a recursive query in SQL (no rule on vertices, end not bound);
 * doubling - paths joined with paths, log2(hi) joins (HOMO/HOMO only);
 * reach - distinct end pairs per length (HOMO/HOMO, path unused, DISTINCT asked).
@@ -18,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from patternspark.model import ISO, BindingSchema, Morphism
-from patternspark.operators.join import inner_vertices, may_coincide, path_edges
+from patternspark.operators.join import bind_project, inner_vertices, may_coincide, path_edges
 from patternspark.storage import written
 
 LOOP_FROM = 4
@@ -36,12 +39,18 @@ class Step:
     low: int
     high: int
     reverse: bool = False
+    #: No upper bound: under ISO paths are finite and the walk goes on to its end; otherwise ``high`` is a bound that raises.
+    open: bool = False
 
 
 class TooManyRows(RuntimeError):
     """A hop passed ``max_rows_per_hop``; nothing is cut silently."""
 
 
+class EndlessPaths(RuntimeError):
+    """A range without an upper bound still had paths at ``max_hops``, and no rule makes them finite."""
+
+
 def _edge_rule(schema: BindingSchema, step: Step, rule: Morphism) -> list[Column]:
     """The next edge is not on the path nor bound elsewhere."""
     if rule.edges != ISO:
@@ -80,6 +89,12 @@ def expand(df: DataFrame, schema: BindingSchema, hops: DataFrame, step: Step, ru
     if strategy == "auto":
         strategy = "loop" if step.high >= LOOP_FROM else "unroll"
     free = rule.vertices != ISO and rule.edges != ISO
+    if step.open:
+        if strategy not in ("unroll", "chain", "loop"):
+            raise ValueError(f"{strategy} expansion needs an upper bound")
+        strategy = "loop"
+    if strategy == "loop" and schema.properties:
+        return _late_properties(df, schema, hops, step, rule, max_rows_per_hop, hint, stride)
     if strategy in ("doubling", "reach") and not free:
         raise ValueError(f"{strategy} expansion needs HOMO for vertices and edges")
     if strategy == "reach" and (path_used or not distinct):
@@ -125,13 +140,16 @@ def expand(df: DataFrame, schema: BindingSchema, hops: DataFrame, step: Step, ru
         # The vertex reached is an inner one for every longer path.
         return shape(moved.where(_all(_free_vertex(schema, step, None))) if iso_v else moved)
 
+    if strategy == "chain":
+        return _finish(_chain(level, side, step, conditions=(edge_rule, iso_v, rule.edges == ISO), keep=keep, first=(not (iso_v and not end_is_start), None if end_is_start else start == end if closing else None), emit=(_free_vertex(schema, step, step.end if closing else None) if iso_v else [], F.col("_tid") == (start if end_is_start else end) if closing else None), onward=_free_vertex(schema, step, None) if iso_v else []), schema, step)
     if strategy == "loop":
         # The hop table is filtered and projected once; each write holds the levels of ``stride`` hops.
         side = written(side, "hops")
         k = 0
-        while k < step.high:
+        while k < step.high or (step.open and not free):
             levels = []
-            for j in range(k + 1, min(step.high, k + stride) + 1):
+            last = k + stride if step.open and not free else min(step.high, k + stride)
+            for j in range(k + 1, last + 1):
                 levels.append(hop(level, j).withColumn("_k", F.lit(j)))
                 level = onward(levels[-1].drop("_k"))
             union = levels[0]
@@ -148,6 +166,9 @@ def expand(df: DataFrame, schema: BindingSchema, hops: DataFrame, step: Step, ru
             if not sizes.get(k):
                 break
             level = onward(held.where(F.col("_k") == k))
+        else:
+            if step.open:
+                raise EndlessPaths(f"{step.var} has paths of more than max_hops={step.high} hops; give an upper bound, a larger max_hops or an ISO rule")
     else:
         for k in range(1, step.high + 1):
             moved = hop(level, k)
@@ -166,6 +187,41 @@ def expand(df: DataFrame, schema: BindingSchema, hops: DataFrame, step: Step, ru
     return _finish(union, schema, step)
 
 
+def _late_properties(df: DataFrame, schema: BindingSchema, hops: DataFrame, step: Step, rule: Morphism, max_rows_per_hop: int | None, hint: str | None, stride: int) -> tuple[DataFrame, BindingSchema]:
+    """The loop over ids alone; what the bound elements hold besides waits in the shared folder under a row number."""
+    wide = written(df.withColumn("_row", F.monotonically_increasing_id()), "bound")
+    narrow, ids = bind_project(wide, schema, set(), ("_row",))
+    ids = BindingSchema({**ids.vertices, "_row": frozenset({"-"})}, ids.edges, ids.paths, {})
+    paths, _ = expand(narrow, ids, hops, step, rule, "loop", max_rows_per_hop, hint=hint, stride=stride)
+    values = wide.select("_row", *(F.col(f"`{c}`") for c in schema.properties.values()))
+    _, out = _finish(df.select("*", F.lit(0).alias("_cur"), F.array().cast("array<bigint>").alias("_via")), schema, step)
+    return paths.join(values, "_row").select(*(F.col(f"`{c}`") for c in out.columns())), out
+
+
+def _chain(level: DataFrame, hops: DataFrame, step: Step, conditions: tuple, keep: list[Column], first: tuple, emit: tuple, onward: list[Column]) -> DataFrame:
+    """All lengths in one plan: a row becomes a copy that is done (if it may end where it is) and one that walks on."""
+    edge_rule, iso_v, iso_e = conditions
+    done, none = F.col("_done"), F.array().cast("array<boolean>")
+
+    def copies(ends: Column, walks: Column) -> Column:
+        return F.concat(F.when(ends, F.array(F.lit(True))).otherwise(none), F.when(walks, F.array(F.lit(False))).otherwise(none))
+
+    here = F.lit(step.low == 0 and first[0])
+    rows = level.select(*keep, "_cur", "_via", "_pe", "_pv", F.explode(copies(here if first[1] is None else here & first[1], F.lit(True))).alias("_done"))
+    on = _all([F.when(~done, F.col("_cur")) == F.col("_sid"), *edge_rule, *([~F.array_contains(F.col("_pv"), F.col("_tid"))] if iso_v else [])])
+    for k in range(1, step.high + 1):
+        ends = _all([*emit[0], *([emit[1]] if emit[1] is not None else [])]) if k >= step.low else F.lit(False)
+        new = {
+            "_cur": F.col("_tid"),
+            "_via": F.concat("_via", F.array("_eid")) if k == 1 else F.concat("_via", F.array("_cur", "_eid")),
+            "_pe": F.concat("_pe", F.array("_eid")) if iso_e else F.col("_pe"),
+            "_pv": F.concat("_pv", F.array("_tid")) if iso_v else F.col("_pv"),
+        }
+        stay = F.when(done, F.array(F.lit(True))).when(F.col("_eid").isNull(), none).otherwise(copies(ends, _all(onward) if k < step.high else F.lit(False)))
+        rows = rows.join(hops, on, "left").select(*keep, *(F.when(done, F.col(c)).otherwise(v).alias(c) for c, v in new.items()), F.explode(stay).alias("_done"))
+    return rows.where("_done")
+
+
 def _recursive(df: DataFrame, schema: BindingSchema, hops: DataFrame, step: Step, rule: Morphism) -> tuple[DataFrame, BindingSchema]:
     """The same walk as a recursive common table expression; the row limit of recursion is the session's."""
     if rule.vertices == ISO or step.end in schema.vertices:

@@ -97,11 +97,11 @@ def bind_filter(df: DataFrame, schema: BindingSchema, preds: list[Expr]) -> Data
     return df
 
 
-def bind_project(df: DataFrame, schema: BindingSchema, keep: set[tuple[str, str]]) -> tuple[DataFrame, BindingSchema]:
-    """Drop properties that nothing reads later."""
+def bind_project(df: DataFrame, schema: BindingSchema, keep: set[tuple[str, str]], extra: tuple[str, ...] = ()) -> tuple[DataFrame, BindingSchema]:
+    """Drop properties that nothing reads later; ``extra`` columns stay."""
     props = {k: c for k, c in schema.properties.items() if k in keep}
     out = BindingSchema(schema.vertices, schema.edges, schema.paths, props)
-    return df.select(*(f"`{c}`" for c in out.columns())), out
+    return df.select(*(f"`{c}`" for c in out.columns()), *extra), out
 
 
 def value_join(l: DataFrame, ls: BindingSchema, r: DataFrame, rs: BindingSchema, pairs: list[Expr], rule: Morphism, eager: bool = True) -> tuple[DataFrame, BindingSchema]:  # noqa: E741

@@ -7,15 +7,17 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 
 from patternspark.model import BindingSchema, Morphism, PropertyGraph
-from patternspark.operators.expand import Step, expand
+from patternspark.operators.expand import LOOP_FROM, Step, expand
 from patternspark.operators.join import bind_filter, bind_join
 from patternspark.operators.scan import edge_scan, hop_table, vertex_scan
 from patternspark.plans.nodes import BindFilter, BindJoin, EdgeScan, PathExpand, Plan, VertexScan
 from patternspark.query import QueryGraph
 
 
-#: Below so many estimated rows an expansion's levels cost less to compute twice than to write one by one.
+#: Below so many estimated rows an expansion is one plan; above, its levels are written.
 SMALL = 5e6
+#: Hop tables of at most so many bytes, by the statistics' exact count of edges (three ids each), are broadcast to a chain.
+HOPS_BYTES = 16 << 20
 
 
 @dataclass
@@ -43,6 +45,7 @@ class Lowering:
     qg: QueryGraph
     rule: Morphism
     options: Options
+    stats: object = None
     made: dict[int, tuple[DataFrame, BindingSchema]] = field(default_factory=dict)
 
     def run(self, node: Plan) -> tuple[DataFrame, BindingSchema]:
@@ -72,10 +75,15 @@ class Lowering:
             e, store = node.qe, self.graph.store
             start, end = (e.dst, e.src) if node.reverse else (e.src, e.dst)
             sources, targets = store.edge_ends(e.labels)
-            step = Step(e.var, start, end, e.labels, sources | targets if sources and targets else frozenset(), *e.hops, node.reverse)
+            step = Step(e.var, start, end, e.labels, sources | targets if sources and targets else frozenset(), *e.hops, node.reverse, e.open)
             used = not e.var.startswith("_") or len(self.qg.edges) > 1
             distinct = self.qg.ret.distinct
-            return expand(df, schema, hop_table(store, e, node.reverse), step, self.rule, self.options.expand, self.options.max_rows_per_hop, used, distinct, stride=self.options.stride or (3 if node.est.rows < SMALL else 1))
+            strategy, hint = self.options.expand, None
+            if strategy == "auto" and step.high >= LOOP_FROM and not step.open and self.options.max_rows_per_hop is None and node.est.rows < SMALL:
+                strategy = "chain"
+                edges = self.stats.edge_counts(e.labels)[0] * (2 if e.either else 1) if self.stats is not None else 0
+                hint = "broadcast" if 0 < edges * 24 <= HOPS_BYTES else None
+            return expand(df, schema, hop_table(store, e, node.reverse), step, self.rule, strategy, self.options.max_rows_per_hop, used, distinct, hint, self.options.stride or (3 if node.est.rows < SMALL else 1))
         if isinstance(node, BindFilter):
             df, schema = self.run(node.source)
             return bind_filter(df, schema, node.preds), schema

@@ -26,6 +26,8 @@ class QEdge:
     either: bool = False
     hops: tuple[int, int] | None = None
     preds: list[Expr] = field(default_factory=list)
+    #: The range has no upper bound; ``hops`` then ends at ``max_hops``, for estimates and as a bound where no rule ends the walk.
+    open: bool = False
 
 
 @dataclass
@@ -89,7 +91,7 @@ class _Builder:
             raise PatternError(f"{var} is bound twice", e.at)
         src, dst = (right, left) if e.direction == "in" else (left, right)
         hops = None if e.hops is None else (e.hops[0], self.max_hops if e.hops[1] is None else e.hops[1])
-        self.edges[var] = QEdge(var, src, dst, frozenset(e.labels), e.direction == "either", hops, [Op("=", (Prop(var, k), substitute(v, self.params))) for k, v in e.props])
+        self.edges[var] = QEdge(var, src, dst, frozenset(e.labels), e.direction == "either", hops, [Op("=", (Prop(var, k), substitute(v, self.params))) for k, v in e.props], e.hops is not None and e.hops[1] is None)
 
 
 def build(q: Query, params: Mapping[str, object] | None = None, max_hops: int = 10) -> QueryGraph:

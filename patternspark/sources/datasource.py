@@ -7,6 +7,17 @@ from collections.abc import Iterator
 
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
+from patternspark.sources.csv import ESCAPES
+
+
+def plain(value: str) -> str | None:
+    """A written value again: empty is absent, ``\\e`` the empty string."""
+    if value in ("", "\\e"):
+        return None if value == "" else ""
+    for raw, safe in reversed(ESCAPES):
+        value = value.replace(safe, raw)
+    return value
+
 
 class _File(InputPartition):
     def __init__(self, path: str):
@@ -25,11 +36,11 @@ class _Reader(DataSourceReader):
         edge = self.options.get("kind", "vertices") == "edges"
         if not partition.path:
             return
-        with open(partition.path, encoding="utf-8") as f:
+        with open(partition.path, encoding="utf-8", newline="\n") as f:
             for line in f:
                 head, label, graphs, *rest = line.rstrip("\n").split(";")
                 ids = [int(x) for x in graphs.strip("[]").split(",") if x]
-                props = rest[-1].split("|") if rest and rest[-1] else []
+                props = [plain(x) for x in rest[-1].split("|")] if rest and rest[-1] else []
                 ends = (int(rest[0]), int(rest[1])) if edge else (None, None)
                 yield (int(head), label, ids, *ends, props)
 

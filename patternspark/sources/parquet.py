@@ -8,6 +8,7 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession
 
 from patternspark.model import LabelStore, Store
+from patternspark.stats import collect, load_frame, save_frame
 
 
 def _files(spark: SparkSession, path: str):
@@ -24,6 +25,7 @@ def write_store(store: Store, path: str) -> None:
             df.sortWithinPartitions("id" if kind == "vertices" else "sid").write.mode("overwrite").parquet(f"{path}/{kind}/label={label}")
     ends = [json.dumps({"label": k, "sources": sorted(s), "targets": sorted(t)}) for k, (s, t) in store.endpoints.items()]
     store.spark.createDataFrame([(x,) for x in ends], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/endpoints")
+    save_frame(store.spark, collect(open_store(store.spark, path)), f"{path}/statistics")
 
 
 def open_store(spark: SparkSession, path: str) -> LabelStore:
@@ -37,7 +39,11 @@ def open_store(spark: SparkSession, path: str) -> LabelStore:
         return spark.read.parquet(f"{path}/{kind}/label={label}")
 
     ends = [json.loads(r["value"]) for r in spark.read.text(f"{path}/endpoints").collect()]
-    return LabelStore(spark, {x: partial(read, "vertices", x) for x in labels("vertices")}, {x: partial(read, "edges", x) for x in labels("edges")}, {e["label"]: (e["sources"], e["targets"]) for e in ends})
+    out = LabelStore(spark, {x: partial(read, "vertices", x) for x in labels("vertices")}, {x: partial(read, "edges", x) for x in labels("edges")}, {e["label"]: (e["sources"], e["targets"]) for e in ends})
+    p, fs = _files(spark, f"{path}/statistics/_SUCCESS")
+    if fs.exists(p):
+        out.statistics = load_frame(spark, f"{path}/statistics")
+    return out
 
 
 def write_buckets(store: Store, label: str, table: str, buckets: int = 16) -> None:

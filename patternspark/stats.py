@@ -2,10 +2,8 @@
 
 from __future__ import annotations
 
-import json
 from collections.abc import Iterable
-from dataclasses import asdict, dataclass, field
-from pathlib import Path
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -35,14 +33,6 @@ class GraphStats:
         own = [self.ndv[f"{x}.{key}"] for x in labels if f"{x}.{key}" in self.ndv]
         return max(own) if own else None
 
-    def save(self, path: str) -> None:
-        Path(path).write_text(json.dumps(asdict(self)))
-
-    @staticmethod
-    def load(path: str) -> GraphStats:
-        raw = json.loads(Path(path).read_text())
-        return GraphStats(raw["vertices"], {k: tuple(v) for k, v in raw["edges"].items()}, tuple(raw["overall"]), raw["ndv"])
-
 
 def stats_frame(store: Store, exact: bool = True, v_labels: Iterable[str] | None = None, e_labels: Iterable[str] | None = None, rsd: float = 0.02) -> DataFrame:
     """(kind, label, n, distinct_src, distinct_tgt): two aggregates, each a partial one before its exchange."""
@@ -118,7 +108,27 @@ def join_estimate(a: Est, b: Est, shared: Iterable[str]) -> Est:
     return Est(rows, distinct)
 
 
+SAVED = "kind string, label string, n bigint, distinct_src bigint, distinct_tgt bigint"
+
+
 def save_frame(spark: SparkSession, stats: GraphStats, path: str) -> None:
     """Statistics as a small table beside a store."""
-    rows = [("vertex", k, n, None, None) for k, n in stats.vertices.items()] + [("edge", k, *x) for k, x in stats.edges.items()]
-    spark.createDataFrame(rows, "kind string, label string, n bigint, distinct_src bigint, distinct_tgt bigint").coalesce(1).write.mode("overwrite").parquet(path)
+    rows = [("vertex", k, n, None, None) for k, n in stats.vertices.items()] + [("edge", k, *x) for k, x in stats.edges.items()] + [("values", k, n, None, None) for k, n in stats.ndv.items()]
+    rows += [("overall", "vertices", stats.overall[0], None, None), ("overall", "edges", *stats.overall[1:])]
+    spark.createDataFrame(rows, SAVED).coalesce(1).write.mode("overwrite").parquet(path)
+
+
+def load_frame(spark: SparkSession, path: str) -> GraphStats:
+    """The statistics that ``save_frame`` wrote: a row for each label."""
+    out, totals = GraphStats(), {}
+    for kind, label, n, src, tgt in spark.read.schema(SAVED).parquet(path).collect():
+        if kind == "vertex":
+            out.vertices[label] = n
+        elif kind == "edge":
+            out.edges[label] = (n, src, tgt)
+        elif kind == "values":
+            out.ndv[label] = n
+        else:
+            totals[label] = (n,) if label == "vertices" else (n, src, tgt)
+    out.overall = (*totals.get("vertices", (0,)), *totals.get("edges", (0, 0, 0)))
+    return out

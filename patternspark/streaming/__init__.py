@@ -40,29 +40,33 @@ def window_counts(df: DataFrame, kind: str, size: str, slide_or_gap: str | None
     return marked.groupBy(w.alias("w"), by).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), by, "n")
 
 
-def open_matches(df: DataFrame, key: str, first: str, second: str, ttl_ms: int = 3_600_000) -> DataFrame:
-    """Pairs (first-type event, later second-type event) by key, with the open first event as state that expires."""
+def open_matches(df: DataFrame, key: str, first: str, second: str, ttl_ms: int = 3_600_000, watermark: str = "2 hours") -> DataFrame:
+    """Pairs (first-type event, later second-type event) by key; all open first events are state.
+
+    The state of a key goes once the watermark passes its last first event by ``ttl_ms``: event time, so a replay gives the same.
+    """
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
     def run(k: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
             state.remove()
             return
-        rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
-        held = state.get[0] if state.exists else None
+        rows = pd.concat(list(batches)).sort_values(["ms", "event_id"])
+        held, last = ([int(x) for x in state.get[0]], int(state.get[1])) if state.exists else ([], 0)
         out = []
-        for event, kind in zip(rows["event_id"], rows["event_type"], strict=True):
+        for event, kind, ms in zip(rows["event_id"], rows["event_type"], rows["ms"], strict=True):
             if kind == first:
-                held = int(event)
-            elif kind == second and held is not None:
-                out.append((int(k[0]), held, int(event)))
-        if held is not None:
-            state.update((held,))
-            state.setTimeoutDuration(ttl_ms)
+                held.append(int(event))
+                last = max(last, int(ms))
+            elif kind == second:
+                out += [(int(k[0]), x, int(event)) for x in held]
+        if held:
+            state.update((held, last))
+            state.setTimeoutTimestamp(max(last + ttl_ms, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame(out, columns=["key", "first_id", "second_id"])
 
-    rows = df.where(F.col("event_type").isin(first, second)).select(key, "event_id", "event_type", "ts")
-    return rows.groupBy(key).applyInPandasWithState(run, "key bigint, first_id bigint, second_id bigint", "held bigint", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    rows = df.withWatermark("ts", watermark).where(F.col("event_type").isin(first, second)).select(key, "event_id", "event_type", "ts", F.unix_millis("ts").alias("ms"))
+    return rows.groupBy(key).applyInPandasWithState(run, "key bigint, first_id bigint, second_id bigint", "held array<bigint>, last bigint", "append", GroupStateTimeout.EventTimeTimeout)
 
 
 def run_available(stream: DataFrame, name: str, mode: str = "complete") -> DataFrame:
