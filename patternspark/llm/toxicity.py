@@ -324,7 +324,7 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> Grammar
     marked = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out()).groupBy(F.col("doc_id").alias("_id")).agg(F.min("toxic").cast("int").alias("toxic"), F.max("toxic").cast("int").alias("_most"))
     sample = marked.where("toxic = _most").drop("_most").orderBy(F.xxhash64("_id"), "_id").limit(fit_rows)
     joined = docs.select("doc_id", "text").where("text IS NOT NULL").join(F.broadcast(sample), F.col("doc_id") == F.col("_id"))
-    texts = written(joined.groupBy("_id", "toxic").agg(F.min_by("text", F.struct(F.xxhash64("text"), "text")).alias("text")).select("text", "toxic"), "toxic-fit")
+    texts = written(joined.groupBy("_id", "toxic").agg(F.min_by("text", F.struct(F.xxhash64("text"), "text")).alias("text")).select("text", "toxic").distinct(), "toxic-fit")
     once = once_each(texts)
     drop_written(texts)
     tally = {r["toxic"]: r["n"] for r in once.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
