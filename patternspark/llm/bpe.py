@@ -32,21 +32,44 @@ MEMO_ENTRIES = 300_000
 MEMO_CHARS = 64
 _ODD_BLANKS = tuple(c for c in map(chr, range(0x3001)) if c.isspace() and c not in " \n")
 _SAFE_CUT = re.compile(r"(?<=\S) (?=[^\s\0])")
+# A run of Latin letters and one of marks; an apostrophe may join letters, so it is none of them.
+_MARKED = re.compile(r"(\0?[A-Za-z]+)([!-&(-/:-@\[-`{-~]+)").fullmatch
+
+
+class _Memo(dict):
+    """Ids of pieces by key; a key that is missing is looked up in the generation before, or encoded."""
+
+    def __init__(self, encode_one: Callable[[str], bytes], old: dict[str, bytes]):
+        self.encode_one, self.old = encode_one, old
+
+    def __missing__(self, key: str) -> bytes:
+        ids = self.old.get(key)
+        if ids is None:
+            # A letter run ends before marks: the two are encoded apart, and both are often known.
+            if key[-1:] in (".", ",") and key[-2:-1].isalpha():
+                ids = self[key[:-1]] + self[TextEncoder.BARE + key[-1]]
+            elif marked := _MARKED(key):
+                ids = self[marked[1]] + self[TextEncoder.BARE + marked[2]]
+            else:
+                ids = self.encode_one(key if key == "\n" else key[1:] if key[:1] == TextEncoder.BARE else " " + key)
+        if len(key) <= MEMO_CHARS:
+            self[key] = ids
+        return ids
 
 
 class TextEncoder:
-    """Encodes whole texts with ``encode_many`` (list of strings -> list of little-endian uint32 bytes).
+    """Encodes whole texts with ``encode_one`` (a string -> little-endian uint32 bytes).
 
     Pieces are keyed without their leading blank; ``BARE`` marks those that have none. The memo has two generations:
-    a full young one becomes the old one, so its size is bounded and frequent pieces stay.
+    a full young one becomes the old one, so its size is bounded and frequent pieces stay. A text is cut, looked up and
+    joined before the next is touched, so its pieces are still in the processor's cache.
     """
 
     BARE = "\0"
 
-    def __init__(self, encode_many: Callable[[list[str]], list[bytes]], entries: int = MEMO_ENTRIES):
-        self.encode_many, self.entries = encode_many, entries
-        self.young: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
+    def __init__(self, encode_one: Callable[[str], bytes], entries: int = MEMO_ENTRIES):
+        self.encode_one, self.entries = encode_one, entries
+        self.memo = _Memo(encode_one, {})
 
     @classmethod
     def _single_blanks(cls, t: str) -> bool:
@@ -63,55 +86,13 @@ class TextEncoder:
             return [cls.BARE + cut[0], *cut[1:]]
         return (cls.BARE + text).replace("\n", " \n " + cls.BARE).split(" ")
 
-    def _learn(self, new: set[str]) -> None:
-        young, old, bare = self.young, self.old, self.BARE
-        keys, pieces, closed = [], [], []
-        for key in new:
-            held = old.get(key)
-            if held is not None:
-                young[key] = held
-            elif key[-1:] in (".", ",") and key[-2:-1].isalpha():
-                # A letter run ends before a full stop or comma: the two are encoded apart, and the run is often known.
-                closed.append(key)
-                run = key[:-1]
-                if run not in young and run not in new:
-                    keys.append(run)
-                    pieces.append(run[1:] if run[0] == bare else " " + run)
-            else:
-                keys.append(key)
-                pieces.append(key if key == "\n" else key[1:] if key[:1] == bare else " " + key)
-        if pieces:
-            young.update(zip(keys, self.encode_many(pieces), strict=True))
-        if closed:
-            for mark in (".", ","):
-                if bare + mark not in young:
-                    young[bare + mark] = self.encode_many([mark])[0]
-            for key in closed:
-                young[key] = young[key[:-1]] + young[bare + key[-1]]
-
     def encode(self, texts: list[str | None]) -> list[bytes]:
-        flat: list[str] = []
-        ends = []
+        out = []
         for t in texts:
-            flat += self.keys(t or "")
-            ends.append(len(flat))
-        found = list(map(self.young.get, flat))
-        holes = [k for k, v in enumerate(found) if v is None]
-        new = {flat[k] for k in holes}
-        self._learn(new)
-        young = self.young
-        for k in holes:
-            found[k] = young[flat[k]]
-        out, at = [], 0
-        for stop in ends:
-            out.append(b"".join(found[at:stop]))
-            at = stop
-        for key in new:
-            if len(key) > MEMO_CHARS:
-                self.young.pop(key, None)
-                self.young.pop(key[:-1], None)
-        if len(self.young) > self.entries:
-            self.old, self.young = self.young, {}
+            out.append(b"".join(map(self.memo.__getitem__, self.keys(t or ""))))
+            if len(self.memo) > self.entries:
+                self.memo.old = {}
+                self.memo = _Memo(self.encode_one, self.memo)
         return out
 
 
@@ -173,7 +154,7 @@ class ByteBpe:
         self.engine.LoadFromSerializedProto(serialise_model(self.ranks))
         self.split = regex.compile(pattern).findall
         self.to_mapped = {b: ord(c) for b, c in enumerate(byte_alphabet())}
-        self.texts = TextEncoder(self._encode_pieces, entries)
+        self.texts = TextEncoder(lambda piece: self._encode_pieces([piece])[0], entries)
 
     def _encode_pieces(self, pieces: list[str]) -> list[bytes]:
         cut = [[m.encode() for m in self.split(x)] for x in pieces]

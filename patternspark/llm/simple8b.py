@@ -22,6 +22,7 @@ import re
 import struct
 import zlib
 from collections.abc import Iterator
+from operator import attrgetter
 
 import numpy as np
 import pandas as pd
@@ -81,18 +82,31 @@ def encode_runs(values: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np
             peak = np.maximum(peak[: len(peak) - step], peak[step:])
             have += step
         np.copyto(choice[: len(peak)], s, where=(peak <= width) & (room[: len(peak)] >= want))
-    jump = memoryview(np.arange(n, dtype=np.int64) + COUNTS[choice])
-    starts, at = [], 0
-    while at < n:
-        starts.append(at)
-        at = jump[at]
-    first = np.array(starts)
+    # Words begin where the word before ends: many runs take their steps together, the last few one by one.
+    jump, begins = np.arange(n, dtype=np.int64) + COUNTS[choice], np.zeros(n, bool)
+    here, stops = (ends - lengths)[lengths > 0], ends[lengths > 0]
+    while len(here) > 32:
+        begins[here] = True
+        here = jump[here]
+        left = here < stops
+        if not left.all():
+            here, stops = here[left], stops[left]
+    steps, starts = memoryview(jump), []
+    for at, stop in zip(here.tolist(), stops.tolist(), strict=True):
+        while at < stop:
+            starts.append(at)
+            at = steps[at]
+    begins[starts] = True
+    first = np.flatnonzero(begins)
     kinds = choice[first]
     words = kinds.astype(np.uint64) << np.uint64(60)
     for s in np.unique(kinds):
         at = np.flatnonzero(kinds == s)
-        shifts = (np.arange(COUNTS[s]) * WIDTHS[s]).astype(np.uint64)
-        words[at] |= np.bitwise_or.reduce(values[first[at][:, None] + np.arange(COUNTS[s])] << shifts, axis=1)
+        lowest = first[at]
+        payload = values[lowest]
+        for i in range(1, int(COUNTS[s])):
+            payload |= values[lowest + i] << np.uint64(i * int(WIDTHS[s]))
+        words[at] |= payload
     return words, np.diff(np.searchsorted(first, ends), prepend=0)
 
 
@@ -122,9 +136,9 @@ def decode(words: np.ndarray) -> np.ndarray:
         if s == 0:
             continue
         at = np.flatnonzero((kinds == s) & ~raw)
-        shifts = (np.arange(COUNTS[s]) * WIDTHS[s]).astype(np.uint64)
-        mask = np.uint64((1 << int(WIDTHS[s])) - 1)
-        out[starts[at][:, None] + np.arange(COUNTS[s])] = (words[at][:, None] >> shifts) & mask
+        mask, lowest, packed = np.uint64((1 << int(WIDTHS[s])) - 1), starts[at], words[at]
+        for i in range(int(COUNTS[s])):
+            out[lowest + i] = packed >> np.uint64(i * int(WIDTHS[s])) & mask
     return out
 
 
@@ -146,31 +160,25 @@ def library_encoder(path: str) -> TextEncoder:
 
         engine = Tokenizer.from_file(path)
         for added in engine.get_added_tokens_decoder().values():
-            if added.lstrip or added.rstrip or added.single_word or added.normalized or added.content.isalpha() or re.search(r"\s", added.content) or added.content[-1:] in ".,":
+            if added.lstrip or added.rstrip or added.single_word or added.normalized or added.content.isalpha() or re.search(r"\s", added.content) or added.content[-1:] in ".," or re.fullmatch(r"[A-Za-z]+[!-/:-@\[-`{-~]+", added.content):
                 raise ValueError(f"texts cannot be cut around the added token {added.content!r}")
         model, mapped = engine.model, {b: ord(c) for b, c in enumerate(byte_alphabet())}
-        blank, plain = chr(mapped[32]), re.compile(" ?[A-Za-z]+").fullmatch
+        blank, number = chr(mapped[32]), attrgetter("id")
         packs = [struct.Struct(f"<{n}I").pack for n in range(256)]
         tokenize = model.tokenize
 
-        def encode_many(pieces: list[str]) -> list[bytes]:
-            out: list[bytes | None] = [None] * len(pieces)
-            rest = []
-            for k, x in enumerate(pieces):
-                if plain(x):
-                    t = [y.id for y in tokenize(blank + x[1:] if x[0] == " " else x)]
-                    out[k] = packs[len(t)](*t) if len(t) < 256 else struct.pack(f"<{len(t)}I", *t)
-                    continue
-                body = x[1:] if x[:1] == " " else x
-                if body.isalpha() and max(body) < "\u0250":
-                    out[k] = struct.pack(f"<{len(t)}I", *[y.id for y in t]) if (t := model.tokenize(x.encode().decode("latin-1").translate(mapped))) else b""
+        def encode_one(piece: str) -> bytes:
+            body = piece[1:] if piece[:1] == " " else piece
+            if body.isalpha() and max(body) < "\u0250":
+                if piece.isascii():
+                    found = list(map(number, tokenize(piece.replace(" ", blank))))
                 else:
-                    rest.append(k)
-            for k, e in zip(rest, engine.encode_batch_fast([pieces[k] for k in rest], add_special_tokens=False), strict=True):
-                out[k] = struct.pack(f"<{len(e.ids)}I", *e.ids)
-            return out
+                    found = list(map(number, tokenize(piece.encode().decode("latin-1").translate(mapped))))
+            else:
+                found = engine.encode(piece, add_special_tokens=False).ids
+            return packs[len(found)](*found) if len(found) < 256 else struct.pack(f"<{len(found)}I", *found)
 
-        _HELD[path] = TextEncoder(encode_many, 800_000)
+        _HELD[path] = TextEncoder(encode_one, 800_000)
     return _HELD[path]
 
 
