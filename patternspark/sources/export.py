@@ -22,3 +22,8 @@ def to_dot(edges: DataFrame, limit: int = BOUND) -> str:
 def export(df: DataFrame, path: str, kind: str = "json") -> None:
     """JSON, ORC, CSV or Parquet by Spark's writers."""
     df.write.format(kind).save(path)
+
+
+def run_through(df: DataFrame) -> None:
+    """Compute every row and column and keep nothing: the sink for timing, since a count lets columns be pruned."""
+    df.write.format("noop").mode("overwrite").save()

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import threading
 from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQueryListener
 
 SCHEMA = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
@@ -74,3 +76,45 @@ def run_available(stream: DataFrame, name: str, mode: str = "complete") -> DataF
     query = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
     query.awaitTermination()
     return stream.sparkSession.table(name)
+
+
+class LateRows(StreamingQueryListener):
+    """Rows dropped behind the watermark, by query name: summed over every progress report, not only those Spark keeps.
+
+    Counted where the stateful operator meets them: an aggregation has merged the rows of one window and key of a task by then.
+    """
+
+    def __init__(self) -> None:
+        self.rows: dict[str, int] = {}
+        self.names: dict[str, str] = {}
+        self.ended: dict[str, threading.Event] = {}
+
+    def end_of(self, name: str) -> threading.Event:
+        return self.ended.setdefault(name, threading.Event())
+
+    def onQueryStarted(self, event) -> None:  # noqa: N802  Spark's names
+        self.names[str(event.runId)] = event.name
+        self.rows.setdefault(event.name, 0)
+
+    def onQueryProgress(self, event) -> None:  # noqa: N802
+        name = event.progress.name
+        self.rows[name] = self.rows.get(name, 0) + sum(s.numRowsDroppedByWatermark for s in event.progress.stateOperators)
+
+    def onQueryIdle(self, event) -> None:  # noqa: N802
+        pass
+
+    def onQueryTerminated(self, event) -> None:  # noqa: N802
+        self.end_of(self.names.pop(str(event.runId), "")).set()
+
+
+def run_counting_late(stream: DataFrame, name: str, mode: str = "append", wait_s: float = 30) -> tuple[DataFrame, int]:
+    """``run_available`` and the number of late rows that were dropped on the way."""
+    late, streams = LateRows(), stream.sparkSession.streams
+    streams.addListener(late)
+    try:
+        out = run_available(stream, name, mode)
+        if not late.end_of(name).wait(wait_s):
+            raise TimeoutError(f"no report of the end of {name}")
+    finally:
+        streams.removeListener(late)
+    return out, late.rows[name]
