@@ -96,6 +96,66 @@ class TextEncoder:
         return out
 
 
+class BatchEncoder(TextEncoder):
+    """The same pieces, those of many texts learned by one call of ``encode_many``: for a library whose single calls are dear."""
+
+    def __init__(self, encode_many: Callable[[list[str]], list[bytes]], entries: int = MEMO_ENTRIES):
+        self.encode_many, self.entries = encode_many, entries
+        self.young: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
+
+    def _learn(self, new: set[str]) -> None:
+        young, old, bare = self.young, self.old, self.BARE
+        keys, pieces, closed = [], [], []
+        for key in new:
+            held = old.get(key)
+            if held is not None:
+                young[key] = held
+            elif key[-1:] in (".", ",") and key[-2:-1].isalpha():
+                # A letter run ends before a full stop or comma: the two are encoded apart, and the run is often known.
+                closed.append(key)
+                run = key[:-1]
+                if run not in young and run not in new:
+                    keys.append(run)
+                    pieces.append(run[1:] if run[0] == bare else " " + run)
+            else:
+                keys.append(key)
+                pieces.append(key if key == "\n" else key[1:] if key[:1] == bare else " " + key)
+        if pieces:
+            young.update(zip(keys, self.encode_many(pieces), strict=True))
+        if closed:
+            for mark in (".", ","):
+                if bare + mark not in young:
+                    young[bare + mark] = self.encode_many([mark])[0]
+            for key in closed:
+                young[key] = young[key[:-1]] + young[bare + key[-1]]
+
+    def encode(self, texts: list[str | None]) -> list[bytes]:
+        flat: list[str] = []
+        ends = []
+        for t in texts:
+            flat += self.keys(t or "")
+            ends.append(len(flat))
+        found = list(map(self.young.get, flat))
+        holes = [k for k, v in enumerate(found) if v is None]
+        new = {flat[k] for k in holes}
+        self._learn(new)
+        young = self.young
+        for k in holes:
+            found[k] = young[flat[k]]
+        out, at = [], 0
+        for stop in ends:
+            out.append(b"".join(found[at:stop]))
+            at = stop
+        for key in new:
+            if len(key) > MEMO_CHARS:
+                self.young.pop(key, None)
+                self.young.pop(key[:-1], None)
+        if len(self.young) > self.entries:
+            self.old, self.young = self.young, {}
+        return out
+
+
 def byte_alphabet() -> list[str]:
     """One printable character for each byte: printable Latin-1 stands for itself, the rest moves above U+00FF."""
     own = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
@@ -154,7 +214,7 @@ class ByteBpe:
         self.engine.LoadFromSerializedProto(serialise_model(self.ranks))
         self.split = regex.compile(pattern).findall
         self.to_mapped = {b: ord(c) for b, c in enumerate(byte_alphabet())}
-        self.texts = TextEncoder(lambda piece: self._encode_pieces([piece])[0], entries)
+        self.texts = BatchEncoder(self._encode_pieces, entries)
 
     def _encode_pieces(self, pieces: list[str]) -> list[bytes]:
         cut = [[m.encode() for m in self.split(x)] for x in pieces]
